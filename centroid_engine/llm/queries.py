@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import decontaminate, html_text, line_dedup, mixing, near_dup, quality_rules, url_filter
+from . import decontaminate, html_text, line_dedup, mixing, near_dup, pii, quality_rules, quotes, url_filter
 from .common import table
 
 #: Host, path start and verdict of the URL rules.
@@ -71,3 +71,17 @@ def op7_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 QUERIES |= {"op7_line_dedup": op7_line_dedup}
+
+#: Of the surrogates; a production run passes its own.
+SURROGATE_KEY = "surrogates-1"
+
+
+def op3_pii_surrogates(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return pii.pseudonymise(table(spark, sf_dir, "documents").select("doc_id", "text"), SURROGATE_KEY)
+
+
+def op4_quotation_linking(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return quotes.link_quotes(table(spark, sf_dir, "conversations"))
+
+
+QUERIES |= {"op3_pii_surrogates": op3_pii_surrogates, "op4_quotation_linking": op4_quotation_linking}
