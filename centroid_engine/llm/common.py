@@ -75,3 +75,11 @@ def doubled_hashes(df: DataFrame, words: str, width: int, out: str) -> DataFrame
             have, size = odd, size + 1
             made.append(odd)
     return df.withColumnRenamed(have, out).drop(*[m for m in made if m != have])
+
+
+def release(spark: SparkSession) -> None:
+    """Let go of the shuffle files of finished stages: Spark deletes them once the driver's JVM has collected their handles."""
+    import gc
+
+    gc.collect()
+    spark.sparkContext._jvm.System.gc()

@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import decontaminate, html_text, line_dedup, mixing, near_dup, pii, quality_rules, quotes, url_filter
+from . import decontaminate, html_text, line_dedup, mixing, near_dup, pii, quality_rules, quotes, suffix_dedup, url_filter
 from .common import table
 
 #: Host, path start and verdict of the URL rules.
@@ -85,3 +85,11 @@ def op4_quotation_linking(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 QUERIES |= {"op3_pii_surrogates": op3_pii_surrogates, "op4_quotation_linking": op4_quotation_linking}
+
+
+def op6_suffix_array_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    out = suffix_dedup.remove_repeats(table(spark, sf_dir, "documents"))
+    return out.select("doc_id", "n_bytes", "n_removed", F.size("spans").cast("long").alias("n_spans"), F.col("rest_sha256").alias("kept_sha256"))
+
+
+QUERIES["op6_suffix_array_dedup"] = op6_suffix_array_dedup
