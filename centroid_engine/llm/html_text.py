@@ -9,10 +9,14 @@ from __future__ import annotations
 import html as _html
 import re
 from collections.abc import Iterator
-from dataclasses import dataclass
+from typing import NamedTuple
 
 from pyspark.sql import DataFrame
 
+from .common import by_value
+
+by_value(__name__)
+
 #: Elements that end a text block. Others are markup inside a block.
 BLOCK_TAGS = frozenset(
     "address article aside blockquote body button caption center dd details dialog dir div dl dt fieldset figcaption figure footer form frameset h1 h2 h3 h4 h5 h6 "
@@ -39,8 +43,7 @@ SPACES = re.compile(r"\s+")
 NAME_PARTS = re.compile(r"[a-z]+")
 
 
-@dataclass(slots=True)
-class Block:
+class Block(NamedTuple):
     text: str
     words: int
     linked: int

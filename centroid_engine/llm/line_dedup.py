@@ -14,10 +14,12 @@ from math import comb
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import cut
+from .common import by_value, cut
 from .components import components
 from .near_dup import _Hashes
 
+by_value(__name__)
+
 FLIPS = 3
 EDIT_PERCENT = 90
 BITS = 64

@@ -12,7 +12,9 @@ from collections.abc import Iterator
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import cut
+from .common import by_value, cut
+
+by_value(__name__)
 
 MARK = re.compile(r"^\s{0,3}(?:>\s?)+")
 INTRO = re.compile(r"^(?:on|am|le|el)\b.{0,200}(?:wrote|schrieb|écrit|escribió)\b.{0,80}:\s*$", re.I)

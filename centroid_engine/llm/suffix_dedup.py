@@ -17,9 +17,11 @@ from pyspark.sql import DataFrame
 from pyspark.sql import Window as Over
 from pyspark.sql import functions as F
 
-from .common import cut, release
+from .common import by_value, cut, release
 from .near_dup import MULTIPLIER, SEED, _mixed
 
+by_value(__name__)
+
 WINDOW_BYTES = 50
 RANK_BYTES = 26
 
