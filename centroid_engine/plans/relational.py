@@ -433,12 +433,13 @@ def fn_math_distance(spark, sf):
     return orders2d(spark, sf).select("id", euclid(["x0", "x1"], c).alias("l2"), manhattan(["x0", "x1"], c).alias("l1"), F.round(cosine(["x0", "x1"], c), 9).alias("cosine"))
 
 
-@query("fn_math_misc", sql=f"WITH {P2} SELECT id, floor(x0 / 7.0::DOUBLE)::BIGINT AS fl, ceil(x0 / 7.0::DOUBLE)::BIGINT AS ce, ((x0 - 1000) % 7 + 7) % 7 AS pm, greatest(x0, x1) AS hi, least(x0, x1) AS lo, round(x0 / 8.0::DOUBLE)::BIGINT AS ro, x0 // 9 AS dv FROM p")
+@query("fn_math_misc", sql=f"WITH {P2} SELECT id, floor(x0 / 7.0::DOUBLE)::BIGINT AS fl, ceil(x0 / 7.0::DOUBLE)::BIGINT AS ce, ((x0 - 1000) % 7 + 7) % 7 AS pm, greatest(x0, x1) AS hi, least(x0, x1) AS lo, round(x0 / 8.0::DOUBLE)::BIGINT AS ro, x0 // 9 AS dv, round(ln(x0 + 1), 9) AS lg, round(exp(x1 / -1000.0::DOUBLE), 9) AS ex, round(sqrt((x0 * x0 + x1 * x1)::DOUBLE), 6) AS hy FROM p")
 def fn_math_misc(spark, sf):
     x = F.col("x0")
     return orders2d(spark, sf).select(
         "id", F.floor(x / 7).alias("fl"), F.ceil(x / 7).alias("ce"), F.pmod(x - 1000, F.lit(7).cast("bigint")).alias("pm"), F.greatest("x0", "x1").alias("hi"), F.least("x0", "x1").alias("lo"),
-        F.round(x / 8).cast("bigint").alias("ro"), F.expr("x0 div 9").alias("dv"))
+        F.round(x / 8).cast("bigint").alias("ro"), F.expr("x0 div 9").alias("dv"),
+        F.round(F.ln(x + 1), 9).alias("lg"), F.round(F.exp(F.col("x1") / -1000.0), 9).alias("ex"), F.round(F.hypot("x0", "x1"), 6).alias("hy"))
 
 
 @query("fn_string_features", sql="SELECT p_partkey AS id, length(p_name)::BIGINT AS chars, len(string_split(p_name, ' '))::BIGINT AS words, regexp_replace(p_type, '[AEIOU]', '', 'g') AS bare, substring(p_brand, 1, 5) AS brand, upper(p_name) AS loud, concat_ws('/', lower(p_type), trim(p_brand)) AS path, instr(p_name, 'a')::BIGINT AS at FROM part")

@@ -30,6 +30,19 @@ def read_events(spark: SparkSession, path: str, schema, per_trigger: int = 1) ->
     return spark.readStream.schema(schema).option("maxFilesPerTrigger", per_trigger).parquet(path)
 
 
+def rate_points(spark: SparkSession, rows_per_second: int = 100) -> DataFrame:
+    """A generated stream in the shape of ``event_points``, for load tests: ids from the rate source, planted coordinates."""
+    from centroid_engine.sources.tables import planted
+
+    rate = spark.readStream.format("rate").option("rowsPerSecond", rows_per_second).load()
+    return planted(rate.withColumnRenamed("value", "event_id"), 2)
+
+
+def write_scores(scored: DataFrame, path: str, checkpoint: str):
+    """Scores as parquet files, each batch once; resumes from its checkpoint."""
+    return scored.writeStream.format("parquet").option("path", path).option("checkpointLocation", checkpoint).trigger(availableNow=True).start()
+
+
 def tumbling(scored: DataFrame, size: str = "1 day") -> DataFrame:
     return scored.groupBy(F.window("ts", size), "cid").agg(F.count(F.lit(1)).alias("n"))
 

@@ -92,3 +92,15 @@ def test_cluster_changes(spark, sf, staged):
         assert got.count() == want
     finally:
         spark.conf.unset(key)
+
+
+def test_parquet_sink_resumes(spark, sf, staged, tmp_path):
+    path, schema = staged
+    for _ in range(2):
+        clusters.write_scores(clusters.score(clusters.read_events(spark, path, schema), E4), str(tmp_path / "out"), str(tmp_path / "state")).awaitTermination()
+    assert spark.read.parquet(str(tmp_path / "out")).count() == read_table(spark, sf, "events").count()
+
+
+def test_rate_source_has_points(spark):
+    df = clusters.rate_points(spark)
+    assert df.isStreaming and {"id", "x0", "x1", "truth"} == set(df.columns)
