@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import sys
 import tempfile
 import uuid
 
@@ -17,8 +18,6 @@ UPPER, LOWER = "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz"
 
 def by_value(module: str) -> None:
     """Send the functions of ``module`` to executors whole, so that they need not have this package installed."""
-    import sys
-
     from pyspark import cloudpickle
 
     cloudpickle.register_pickle_by_value(sys.modules[module])
@@ -47,6 +46,53 @@ def cut(df: DataFrame) -> DataFrame:
     return spark.read.schema(df.schema).parquet(path)
 
 
+#: Bits of the filter of ``probable``: 4 MB, whatever the tables hold.
+FILTER_BITS = 1 << 25
+
+
+def fixed_filter(hashes: DataFrame):
+    """A broadcast bit map of the 64-bit hashes in the one column of ``hashes``, two bits each; ``may_hold`` reads it."""
+    import numpy as np
+
+    h = hashes.toDF("h")
+    at = h.select(F.explode(F.array(F.col("h").bitwiseAND(F.lit(FILTER_BITS - 1)), F.shiftrightunsigned("h", 32).bitwiseAND(F.lit(FILTER_BITS - 1)))).alias("at"))
+    at = at.select((F.col("at") + 1).alias("at"))  # Spark counts positions from 1
+    rows = at.groupBy(F.expr("bitmap_bucket_number(at)").alias("part")).agg(F.expr("bitmap_construct_agg(bitmap_bit_position(at))").alias("bits")).collect()  # at most 1,025 rows of 4 KB
+    held = np.zeros((FILTER_BITS // 32768 + 2, 4096), np.uint8)
+    for r in rows:
+        held[r["part"]] = np.frombuffer(r["bits"], np.uint8)
+    return hashes.sparkSession.sparkContext.broadcast(held)
+
+
+def may_hold(bits, hashes):
+    """Which of the hashes are in the bit map, or share both bits with others that are."""
+    import numpy as np
+
+    out = np.ones(len(hashes), bool)
+    for at in (hashes & (FILTER_BITS - 1), (hashes >> 32) & (FILTER_BITS - 1)):
+        bucket, bit = at // 32768 + 1, at % 32768
+        out &= ((bits[bucket, bit // 8] >> (bit % 8).astype(np.uint8)) & 1).astype(bool)
+    return out
+
+
+def probable(df: DataFrame, key: str, wanted: DataFrame) -> DataFrame:
+    """The rows of ``df`` whose ``key`` may be in ``wanted`` (its first column), before a join moves them.
+
+    A filter of a fixed size: it never drops a row that is wanted, and lets through more of the others the
+    more keys are wanted.
+    """
+    import pyarrow as pa
+
+    shared = fixed_filter(wanted.select(F.xxhash64(wanted.columns[0])))
+
+    def run(batches):
+        for batch in batches:
+            left = batch.filter(pa.array(may_hold(shared.value, batch.column(batch.num_columns - 1).to_numpy())))
+            yield pa.RecordBatch.from_arrays(left.columns[:-1], names=left.schema.names[:-1])
+
+    return df.withColumn("__at", F.xxhash64(key)).mapInArrow(run, df.schema)
+
+
 def ascii_lower(text: Column) -> Column:
     """A-Z only; other letters stay as they are."""
     return F.translate(text, UPPER, LOWER)
@@ -86,9 +132,28 @@ def doubled_hashes(df: DataFrame, words: str, width: int, out: str) -> DataFrame
     return df.withColumnRenamed(have, out).drop(*[m for m in made if m != have])
 
 
+def discard(df: DataFrame) -> None:
+    """Delete the table of a ``cut`` that nothing will read again."""
+    spark = df.sparkSession
+    jvm = spark.sparkContext._jvm
+    for name in df.inputFiles()[:1]:
+        path = jvm.org.apache.hadoop.fs.Path(name).getParent()
+        if "/cut-" in path.toString():
+            path.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(path, True)
+
+
 def release(spark: SparkSession) -> None:
-    """Let go of the shuffle files of finished stages: Spark deletes them once the driver's JVM has collected their handles."""
+    """Let go of the shuffle files of finished stages: Spark deletes them once the driver's JVM has collected their handles.
+
+    The first collection drops the plans, the second what they held.
+    """
     import gc
+    import time
 
     gc.collect()
-    spark.sparkContext._jvm.System.gc()
+    for _ in range(2):
+        spark.sparkContext._jvm.System.gc()
+        time.sleep(0.2)
+
+
+by_value(__name__)
