@@ -3,7 +3,8 @@
 Texts with the same set of shingles are one class from the start. Classes meet in banded buckets; each bucket
 offers the edges from its least and its greatest class only. Edges are confirmed on the full sets. Where a bucket
 still holds classes of more than one component, the pairs across components are tried too, so that no link that a
-bucket can show is lost.
+bucket can show is lost. Before any sets are compared, pairs pass a bound that no link fails: the parity sketches of
+two sets (each shingle flips one bit) differ in no more bits than the sets differ in shingles.
 """
 
 from __future__ import annotations
@@ -13,27 +14,18 @@ from collections.abc import Iterator
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import cut
+from .common import by_value, cut, fixed_filter, may_hold
 from .components import components
 
+by_value(__name__)
+
 SHINGLE_WORDS = 4
 THRESHOLD = 80  # percent
 #: 32 bands of 4 bins: a pair at the threshold is missed with probability (1 - 0.8^4)^32 = 5e-8.
 BANDS, BAND_ROWS = 32, 4
 MULTIPLIER, MIX1, MIX2, SEED = 0x9E3779B97F4A7C15, 0xFF51AFD7ED558CCD, 0xC4CEB9FE1A85EC53, 0x5851F42D4C957F2D
-CACHED_WORDS = 500_000
-
-
-class _Hashes(dict):
-    """Word -> 64-bit hash; emptied when it gets large."""
-
-    def __missing__(self, word: bytes) -> int:
-        import xxhash
-
-        if len(self) >= CACHED_WORDS:
-            self.clear()
-        h = self[word] = xxhash.xxh3_64_intdigest(word)
-        return h
+#: Bits of the parity sketch.
+PARITY_BITS = 1024
 
 
 def _mixed(x):
@@ -46,18 +38,19 @@ def _mixed(x):
     return x ^ (x >> np.uint64(33))
 
 
-def shingle_set(text: str | None, words: int, hashes: dict):
+def shingle_set(text: str | None, words: int):
     """Sorted distinct 64-bit hashes of the ``words``-word shingles of a text whose A-Z are lower-cased.
 
     A text of fewer words is one shingle; null or a text without words has none. (bytes.lower and bytes.split know
     ASCII letters and the six white space bytes only, as the word contract does.)
     """
     import numpy as np
+    from xxhash import xxh3_64_intdigest as digest
 
     found = (text or "").encode("utf-8", "surrogatepass").lower().split()
     if not found:
         return np.empty(0, np.uint64)
-    h = np.fromiter(map(hashes.__getitem__, found), np.uint64, len(found))
+    h = np.fromiter(map(digest, found), np.uint64, len(found))
     n = min(words, len(h))
     out = np.full(len(h) - n + 1, n, np.uint64)
     for i in range(n):
@@ -112,6 +105,27 @@ def band_keys(sig, bands: int, rows: int):
     return out.view(np.int64)
 
 
+def parity_sketch(s):
+    """The bits that an odd number of the shingles falls on, as 64-bit integers."""
+    import numpy as np
+
+    odd = np.bincount((s & np.uint64(PARITY_BITS - 1)).astype(np.int64), minlength=PARITY_BITS) & 1
+    return np.packbits(odd.astype(np.uint8)).view(np.int64)
+
+
+def may_link(a: str, b: str, na: str, nb: str, percent: int):
+    """False only for pairs that are no link: sizes too far apart, or sketches that differ in too many bits.
+
+    100 * common >= percent * union means that the sets differ in at most (100 - percent) / (100 + percent) of the
+    sum of their sizes.
+    """
+    bits = F.lit(0)
+    for i in range(PARITY_BITS // 64):
+        bits = bits + F.bit_count(F.get(F.col(a), F.lit(i)).bitwiseXOR(F.get(F.col(b), F.lit(i))))
+    x, y = F.col(na), F.col(nb)
+    return (x * 100 >= percent * y) & (y * 100 >= percent * x) & ((100 + percent) * bits <= (100 - percent) * (x + y))
+
+
 def _long_lists(arrays):
     import numpy as np
     import pyarrow as pa
@@ -123,37 +137,45 @@ def _long_lists(arrays):
 
 
 def signatures(docs: DataFrame, words: int, bands: int, rows: int) -> DataFrame:
-    """docs(doc_id, text) -> doc_id, n_shingles, set_key (of the whole set), bands; one scan, no shuffle."""
+    """docs(doc_id, text) -> doc_id, n_shingles, set_key (of the whole set), bands, odd (sketch); one scan, no shuffle."""
     import pyarrow as pa
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         import numpy as np
         import xxhash
 
-        hashes, probes = _Hashes(), _probes(bands * rows)
+        probes = _probes(bands * rows)
         for batch in batches:
-            sizes, keys, out = [], [], []
+            sizes, keys, out, odd = [], [], [], []
             for v in batch.column(1):
-                s = shingle_set(v.as_py(), words, hashes)
+                s = shingle_set(v.as_py(), words)
                 sizes.append(len(s))
                 keys.append(xxhash.xxh3_128_digest(s.tobytes()) if len(s) else None)
                 out.append(band_keys(signature(s, probes), bands, rows) if len(s) else np.empty(0, np.int64))
-            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(sizes, pa.int64()), pa.array(keys, pa.binary()), _long_lists(out)], names=["doc_id", "n_shingles", "set_key", "bands"])
+                odd.append(parity_sketch(s))
+            yield pa.RecordBatch.from_arrays(
+                [batch.column(0), pa.array(sizes, pa.int64()), pa.array(keys, pa.binary()), _long_lists(out), _long_lists(odd)],
+                names=["doc_id", "n_shingles", "set_key", "bands", "odd"])
+
+    return docs.mapInArrow(run, "doc_id long, n_shingles long, set_key binary, bands array<long>, odd array<long>")
 
-    return docs.mapInArrow(run, "doc_id long, n_shingles long, set_key binary, bands array<long>")
 
+def full_sets(docs: DataFrame, words: int, wanted: DataFrame) -> DataFrame:
+    """docs(doc_id, text), wanted(doc_id) -> doc_id, shingles of the documents wanted.
 
-def full_sets(docs: DataFrame, words: int) -> DataFrame:
-    """docs(doc_id, text) -> doc_id, shingles."""
+    A fixed-size filter keeps most other documents out before their sets are made; a join takes the rest out.
+    """
     import pyarrow as pa
 
+    shared = fixed_filter(wanted.select(F.xxhash64("doc_id")))
+
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        hashes = _Hashes()
         for batch in batches:
-            sets = [shingle_set(v.as_py(), words, hashes) for v in batch.column(1)]
-            yield pa.RecordBatch.from_arrays([batch.column(0), _long_lists(sets)], names=["doc_id", "shingles"])
+            left = batch.filter(pa.array(may_hold(shared.value, batch.column(2).to_numpy())))
+            yield pa.RecordBatch.from_arrays([left.column(0), _long_lists([shingle_set(v.as_py(), words) for v in left.column(1)])], names=["doc_id", "shingles"])
 
-    return docs.mapInArrow(run, "doc_id long, shingles array<long>")
+    sets = docs.withColumn("__at", F.xxhash64("doc_id")).mapInArrow(run, "doc_id long, shingles array<long>")
+    return sets.join(wanted, "doc_id", "left_semi").dropDuplicates(["doc_id"])
 
 
 def confirmed(edges: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
@@ -174,36 +196,37 @@ def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text: str = "text",
     """
     docs = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text).alias("text"))
     sig = cut(signatures(docs, words, bands, band_rows))
-    reps = sig.where("n_shingles > 0").groupBy("set_key").agg(F.min("doc_id").alias("rep"), F.first("n_shingles").alias("n"), F.first("bands").alias("bands"))
+    reps = sig.where("n_shingles > 0").groupBy("set_key").agg(F.min("doc_id").alias("rep"), F.first("n_shingles").alias("n"), F.first("bands").alias("bands"), F.first("odd").alias("odd"))
     reps = cut(reps)
-    buckets = reps.select("rep", "n", F.explode("bands").alias("bucket"))
-    ends = buckets.groupBy("bucket").agg(F.min("rep").alias("lo"), F.max("rep").alias("hi")).where("lo < hi")
+    buckets = reps.select("rep", F.explode("bands").alias("bucket"))
+    ends = buckets.groupBy("bucket").agg(F.min("rep").alias("lo"), F.max("rep").alias("hi"), F.count(F.lit(1)).alias("size")).where("lo < hi")
     shared = cut(buckets.join(ends, "bucket"))
-    likely = (F.col("na") * 100 >= percent * F.col("nb")) & (F.col("nb") * 100 >= percent * F.col("na"))
-    sizes = reps.select(F.col("rep").alias("a"), F.col("n").alias("na"))
-    star = shared.select(F.explode(F.array("lo", "hi")).alias("a"), F.col("rep").alias("b"), F.col("n").alias("nb")).where("a <> b").distinct()
-    edges = cut(star.join(sizes, "a").where(likely).select("a", "b").select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct())
-
-    wanted = edges.select(F.explode(F.array("a", "b")).alias("doc_id")).distinct()
-    sets = cut(full_sets(docs.join(wanted, "doc_id", "left_semi").dropDuplicates(["doc_id"]), words))
-    links = cut(confirmed(edges, sets, percent))
+    one = reps.select(F.col("rep").alias("a"), F.col("n").alias("na"), F.col("odd").alias("oa"))
+    two = reps.select(F.col("rep").alias("b"), F.col("n").alias("nb"), F.col("odd").alias("ob"))
+    bound = may_link("oa", "ob", "na", "nb", percent)
+    star = shared.select(F.explode(F.array("lo", "hi")).alias("end"), "rep").where("end <> rep").select(F.least("end", "rep").alias("a"), F.greatest("end", "rep").alias("b")).distinct()
+    edges = cut(star.join(two, "b").join(one, "a").where(bound).select("a", "b"))
+
+    def verified(edges: DataFrame) -> DataFrame:
+        wanted = edges.select(F.explode(F.array("a", "b")).alias("doc_id")).distinct()
+        return confirmed(edges, cut(full_sets(docs, words, wanted)), percent)
+
+    links = cut(verified(edges))
     comp = cut(components(links))
 
-    # buckets that still join classes of several components: pairs across, other than those tried
-    inside = shared.join(comp.select(F.col("node").alias("rep"), "component"), "rep", "left").select("bucket", "rep", "n", F.coalesce("component", "rep").alias("component"))
+    # buckets of three or more that still join classes of several components: the pairs across
+    inside = shared.where("size > 2").join(comp.select(F.col("node").alias("rep"), "component"), "rep", "left").select("bucket", "rep", F.coalesce("component", "rep").alias("component"))
     groups = inside.groupBy("bucket", "component").agg(F.count(F.lit(1)).alias("k"))
     host = groups.groupBy("bucket").agg(F.count(F.lit(1)).alias("parts"), F.max_by("component", F.struct("k", "component")).alias("host")).where("parts > 1").select("bucket", "host")
-    open_ = cut(inside.join(host, "bucket"))
-    strays = open_.where("component <> host").select("bucket", F.col("rep").alias("a"), F.col("n").alias("na"), F.col("component").alias("ca"))
-    others = open_.select("bucket", F.col("rep").alias("b"), F.col("n").alias("nb"), F.col("component").alias("cb"), "host")
-    # a pair of strays is made once, a stray meets all of the host
-    across = strays.join(others, "bucket").where((F.col("ca") != F.col("cb")) & ((F.col("cb") == F.col("host")) | (F.col("a") < F.col("b"))) & likely)
+    open_ = cut(inside.join(host, "bucket").join(reps.select("rep", "n", "odd"), "rep"))
+    strays = open_.where("component <> host").select("bucket", F.col("rep").alias("a"), F.col("n").alias("na"), F.col("odd").alias("oa"), F.col("component").alias("ca"))
+    others = open_.select("bucket", F.col("rep").alias("b"), F.col("n").alias("nb"), F.col("odd").alias("ob"), F.col("component").alias("cb"), "host")
+    # a stray meets all of the host, and each stray of another component once
+    across = strays.join(others, "bucket").where((F.col("ca") != F.col("cb")) & ((F.col("cb") == F.col("host")) | (F.col("a") < F.col("b"))) & bound)
     across = across.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct()
     more = cut(across.join(edges, ["a", "b"], "left_anti"))
     if more.limit(1).count():
-        wanted = more.select(F.explode(F.array("a", "b")).alias("doc_id")).distinct()
-        rest = full_sets(docs.join(wanted, "doc_id", "left_semi").dropDuplicates(["doc_id"]), words)
-        comp = components(links.unionByName(confirmed(more, cut(rest), percent)))
+        comp = cut(components(links.unionByName(verified(more))))
     of = reps.select("set_key", "rep").join(comp.select(F.col("node").alias("rep"), "component"), "rep", "left").select("set_key", "rep", F.coalesce("component", "rep").alias("component"))
     out = sig.select("doc_id", "n_shingles", "set_key").join(of, "set_key", "left")
     component = F.coalesce("component", "doc_id")
