@@ -17,7 +17,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import Window as Over
 from pyspark.sql import functions as F
 
-from .common import by_value, cut, release
+from .common import by_value, cut, discard, release
 from .near_dup import MULTIPLIER, SEED, _mixed
 
 by_value(__name__)
@@ -112,7 +112,9 @@ def _stretch_rows(held: DataFrame, window: int, k: int) -> DataFrame:
 
             def made():
                 r, s, d, t, a, b = (np.concatenate(c) for c in cols)  # noqa: B023
-                return pa.RecordBatch.from_arrays([pa.array(r.view(np.int64)), pa.array(s.view(np.int64)), pa.array(d), pa.array(t), pa.array(a.astype(np.int32)), pa.array(b.astype(np.int32))], names=["rank", "string", "doc", "tkey", "p1", "p2"])
+                return pa.RecordBatch.from_arrays(
+                    [pa.array(r.view(np.int64)), pa.array(s.view(np.int64)), pa.array(d), pa.array(t), pa.array(a.astype(np.int32)), pa.array(b.astype(np.int32))],
+                    names=["rank", "string", "doc", "tkey", "p1", "p2"])
 
             for doc, tkey, text, wanted in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), batch.column(2), batch.column(3), strict=True):
                 data = _bytes(text)
@@ -124,16 +126,16 @@ def _stretch_rows(held: DataFrame, window: int, k: int) -> DataFrame:
                 a, b = a[here], b[here]
                 view = memoryview(data)
                 strings = np.fromiter((digest(view[i : j + window]) for i, j in zip(a.tolist(), b.tolist(), strict=True)), np.uint64, len(a))
-                for c, v in zip(cols, (least[a], strings, np.full(len(a), doc, np.int64), np.full(len(a), tkey, np.int64), a, b), strict=True):
+                for c, v in zip(cols, (least[a], strings, np.full(len(a), doc, np.int64), np.full(len(a), tkey, np.int32), a, b), strict=True):
                     c.append(v)
                 n += len(a)
-                if n > 100_000:
+                if n > 50_000:
                     yield made()
                     cols, n = [[], [], [], [], [], []], 0
             if n:
                 yield made()
 
-    return held.mapInArrow(run, "rank long, string long, doc long, tkey long, p1 int, p2 int")
+    return held.mapInArrow(run, "rank long, string long, doc long, tkey int, p1 int, p2 int")
 
 
 def _window_rows(held: DataFrame, window: int) -> DataFrame:
@@ -147,51 +149,51 @@ def _window_rows(held: DataFrame, window: int) -> DataFrame:
         for batch in batches:
             for doc, tkey, text, parts in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), batch.column(2), batch.column(3), strict=True):
                 view = memoryview(_bytes(text))
-                parts = parts.as_py()
-                at = np.concatenate([np.arange(p["p1"], p["p2"] + 1) for p in parts])
-                rank = np.concatenate([np.full(p["p2"] - p["p1"] + 1, p["rank"], np.int64) for p in parts])
+                p1, n = parts.values.field("p1").to_numpy(), parts.values.field("p2").to_numpy() - parts.values.field("p1").to_numpy() + 1
+                rank = np.repeat(parts.values.field("rank").to_numpy(), n)
+                at = np.repeat(p1 - np.cumsum(n) + n, n) + np.arange(n.sum())
                 s = np.frombuffer(b"".join(digest(view[i : i + window]) for i in at.tolist()), ">i8").astype(np.int64)
                 for x in range(0, len(at), 100_000):
                     y = slice(x, x + 100_000)
                     m = len(at[y])
-                    yield pa.RecordBatch.from_arrays([pa.array(rank[y]), pa.array(s[y]), pa.array(np.full(m, doc, np.int64)), pa.array(np.full(m, tkey, np.int64)), pa.array(at[y].astype(np.int32))], names=["rank", "string", "doc", "tkey", "at"])
+                    yield pa.RecordBatch.from_arrays([pa.array(rank[y]), pa.array(s[y]), pa.array(np.full(m, doc, np.int64)), pa.array(np.full(m, tkey, np.int32)), pa.array(at[y].astype(np.int32))], names=["rank", "string", "doc", "tkey", "at"])
 
-    return held.mapInArrow(run, "rank long, string long, doc long, tkey long, at int")
+    return held.mapInArrow(run, "rank long, string long, doc long, tkey int, at int")
 
 
-def covered_spans(parts: list[tuple[int, int]]) -> list[tuple[int, int]]:
-    """The union of byte ranges (start, end excluded), maximal and in order."""
-    out: list[list[int]] = []
-    for a, b in sorted(parts):
-        if out and a <= out[-1][1]:
-            out[-1][1] = max(out[-1][1], b)
-        else:
-            out.append([a, b])
-    return [(a, b) for a, b in out]
+def covered_spans(starts, ends):
+    """The union of byte ranges (ends excluded): starts and ends of its maximal runs, in order."""
+    import numpy as np
+
+    order = np.argsort(starts, kind="stable")
+    starts, reach = starts[order], np.maximum.accumulate(ends[order])
+    first = np.r_[True, starts[1:] > reach[:-1]]
+    return starts[first], reach[np.r_[np.flatnonzero(first)[1:] - 1, len(reach) - 1]]
 
 
 def repeated_spans(docs: DataFrame, window: int = WINDOW_BYTES, k: int = RANK_BYTES) -> DataFrame:
-    """docs(doc, tkey, text) -> (doc, tkey, p1, p2): windows from p1 to p2 (included) start in an earlier document too."""
+    """docs(doc, tkey, text) -> (doc, tkey, p1, p2): windows from p1 to p2 (included) start in an earlier document too.
+
+    tkey tells apart texts that share an id.
+    """
     spark = docs.sparkSession
     of = Over.partitionBy("rank")
     shared = _ranked(docs, window, k).withColumn("lo", F.min("doc").over(of)).withColumn("hi", F.max("doc").over(of)).where("lo < hi")
     shared = cut(shared.select("doc", "rank"))
     release(spark)
     lists = shared.groupBy("doc").agg(F.collect_list("rank").alias("ranks"))
-    runs = cut(_stretch_rows(docs.join(lists, "doc").select("doc", "tkey", "text", "ranks"), window, k))
-    release(spark)
-    strings = cut(runs.groupBy("rank", "string").agg(F.min("doc").alias("lo")))
-    several = strings.groupBy("rank").agg((F.count(F.lit(1)) > 1).alias("several"))
-    known = strings.join(several, "rank")
-    marked = cut(runs.join(known, ["rank", "string"]).where("doc > lo or several").select("rank", "doc", "tkey", "p1", "p2", (F.col("doc") > F.col("lo")).alias("whole")))
+    runs = _stretch_rows(docs.join(lists, "doc").select("doc", "tkey", "text", "ranks"), window, k)
+    # one sort by rank and string: where the strings of a rank differ, its stretches are looked into
+    marked = runs.withColumn("lo", F.min("doc").over(Over.partitionBy("rank", "string"))).withColumn("several", F.min("string").over(of) != F.max("string").over(of))
+    marked = cut(marked.where("doc > lo or several").select(F.when(F.col("doc") == F.col("lo"), F.col("rank")).alias("rank"), "doc", "tkey", "p1", "p2"))
+    discard(shared)
     release(spark)
-    parts = marked.where("not whole").groupBy("doc", "tkey").agg(F.collect_list(F.struct("rank", "p1", "p2")).alias("parts"))
+    parts = marked.where("rank is not null").groupBy("doc", "tkey").agg(F.collect_list(F.struct("rank", "p1", "p2")).alias("parts"))
     held = docs.join(parts, ["doc", "tkey"]).dropDuplicates(["doc", "tkey"]).select("doc", "tkey", "text", "parts")
     first = F.min("doc").over(Over.partitionBy("rank", "string"))
-    windows = _window_rows(held, window).withColumn("lo", first).where("doc > lo").select("doc", "tkey", F.col("at").alias("p1"), F.col("at").alias("p2"))
-    windows = cut(windows)
+    windows = cut(_window_rows(held, window).withColumn("lo", first).where("doc > lo").select("doc", "tkey", F.col("at").alias("p1"), F.col("at").alias("p2")))
     release(spark)
-    return marked.where("whole").select("doc", "tkey", "p1", "p2").unionByName(windows)
+    return marked.where("rank is null").select("doc", "tkey", "p1", "p2").unionByName(windows)
 
 
 def remove_repeats(docs: DataFrame, id_col: str = "doc_id", text: str = "text", window: int = WINDOW_BYTES, k: int = RANK_BYTES) -> DataFrame:
@@ -203,8 +205,8 @@ def remove_repeats(docs: DataFrame, id_col: str = "doc_id", text: str = "text",
     """
     import pyarrow as pa
 
-    plain = docs.select(F.col(id_col).cast("long").alias("doc"), F.xxhash64(F.coalesce(F.col(text), F.lit(""))).alias("tkey"), F.col(text).alias("text"))
-    spans = repeated_spans(plain, window, k).groupBy("doc", "tkey").agg(F.collect_set(F.struct("p1", "p2")).alias("parts"))
+    plain = docs.select(F.col(id_col).cast("long").alias("doc"), F.hash(F.coalesce(F.col(text), F.lit(""))).alias("tkey"), F.col(text).alias("text"))
+    spans = repeated_spans(plain, window, k).groupBy("doc", "tkey").agg(F.collect_list(F.struct("p1", "p2")).alias("parts"))
     held = plain.join(spans, ["doc", "tkey"], "left").select("doc", "text", "parts")
     kinds = pa.list_(pa.struct([("start", pa.int32()), ("end", pa.int32())]))
 
@@ -215,7 +217,10 @@ def remove_repeats(docs: DataFrame, id_col: str = "doc_id", text: str = "text",
             sizes, all_spans, gone, rest = [], [], [], []
             for value, parts in zip(batch.column(1), batch.column(2), strict=True):
                 data = _bytes(value)
-                found = covered_spans([(p["p1"], p["p2"] + window) for p in parts.as_py() or ()])
+                found: list[tuple[int, int]] = []
+                if parts.is_valid:
+                    a, b = covered_spans(parts.values.field("p1").to_numpy(), parts.values.field("p2").to_numpy() + window)
+                    found = list(zip(a.tolist(), b.tolist(), strict=True))
                 left, at = [], 0
                 for a, b in found:
                     left.append(data[at:a])
