@@ -166,6 +166,7 @@ LABELLED = [
     (70, 0.0, 9, 0.0, 85, 0.0, 0, 0, 1), (85, 0.05, 70, 0.0, 40, 0.0, 0, 0, 1), (40, 0.0, 85, 0.0, 5, 1.0, 0, 0, 1), (22, 0.0, 60, 0.0, 90, 0.0, 0, 0, 1),
     (9, 0.0, 3, 1.0, 70, 0.0, 0, 0, 1), (12, 0.1, 75, 0.0, 64, 0.0, 0, 0, 1), (30, 0.1, 1, 1.0, 55, 0.0, 0, 0, 1), (18, 0.0, 45, 0.0, 38, 0.0, 0, 0, 1),
     (1, 1.0, 1, 1.0, 2, 1.0, 0, 0, 0), (2, 1.0, 3, 1.0, 1, 1.0, 0, 0, 0), (4, 1.0, 0, 0.0, 3, 1.0, 0, 0, 0), (12, 0.9, 5, 1.0, 6, 1.0, 0, 0, 0),
+    (1, 1.0, 2, 1.0, 0, 0.0, 0, 0, 0), (2, 1.0, 1, 1.0, 45, 0.0, 0, 0, 0), (1, 1.0, 60, 0.0, 0, 0.0, 0, 0, 0), (5, 0.9, 30, 0.0, 55, 0.0, 0, 0, 0), (3, 1.0, 0, 0.0, 80, 0.0, 0, 0, 0),
     (25, 0.8, 8, 1.0, 4, 0.9, 0, 0, 0), (6, 0.6, 2, 1.0, 3, 1.0, 0, 0, 0), (3, 0.0, 2, 1.0, 2, 1.0, 0, 0, 0), (5, 0.0, 4, 0.5, 3, 0.8, 0, 0, 0),
 ]
 

@@ -82,7 +82,7 @@ def judge(docs: DataFrame, text: str = "text", host: str = "source", limit: floa
     both the host counts and the join, with all columns of ``docs``; columns of ``docs`` that carry the name of
     a measure are replaced.
     """
-    own = ["n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "base_failed", "shrunk_rate", "kept"]
+    own = ["n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "base_failed", "shrunk_rate", "host_kept", "kept"]
     measured = cut(measures(docs.select(*[c for c in docs.columns if c not in own]), text))
     hosts = host_verdicts(measured, host, limit).select(F.col("host").alias("__host"), "shrunk_rate", "host_kept")
     joined = measured.join(hosts, F.col(host).eqNullSafe(F.col("__host")), "left")

@@ -41,9 +41,9 @@ def decontaminated(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFra
 
 
 def mixed(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Documents that the mix takes, with size, source_size, target, copies and taken words."""
+    """Documents that the mix takes, with size, source_size, target, copies and taken words (columns of those names are replaced)."""
     taken = mixing.mix(docs).where("taken > 0").drop("source")
-    return docs.join(taken, "doc_id")
+    return docs.drop(*[c for c in taken.columns if c != "doc_id"]).join(taken, "doc_id")
 
 
 STAGES = [("quality", quality), ("line_dedup", unique_lines), ("near_dedup", near_duplicates), ("decontaminate", decontaminated), ("mix", mixed)]
