@@ -17,6 +17,7 @@ from .common import cut
 PATTERNS = {
     "email": r"(?<![A-Za-z0-9._%+-])[A-Za-z0-9._%+-]++@[A-Za-z0-9-]+(?:\.[A-Za-z0-9-]+)*\.[A-Za-z]{2,}",
     "secret": r"(?<![A-Za-z0-9_-])(?:[0-9a-f]{32,128}|[0-9A-F]{32,128}|AKIA[0-9A-Z]{16}|gh[pousr]_[A-Za-z0-9]{36}|sk-[A-Za-z0-9]{20,64}|xox[abprs]-[A-Za-z0-9-]{10,72})(?![A-Za-z0-9_-])",
+    "credential": r"(?<=(?i:password|passwd|pwd|secret|token|api[_-]?key|access[_-]?key)\s{0,2}[=:]\s{0,2}[\"']?)(?=[A-Za-z+/_-]{0,40}[0-9])[A-Za-z0-9+/_-]{6,128}",
     "iban": r"(?<![A-Za-z0-9])[A-Z]{2}[0-9]{2}(?: ?[A-Z0-9]{4}){2,7}(?: ?[A-Z0-9]{1,3})?(?![A-Za-z0-9])",
     "card": r"(?<![0-9A-Za-z])(?:[0-9]{13,19}|[0-9]{4}(?:[ -][0-9]{4}){2}[ -][0-9]{1,7}|[0-9]{4}[ -][0-9]{6}[ -][0-9]{5})(?![0-9A-Za-z])",
     "ipv4": r"(?<![0-9.])(?:[0-9]{1,3}\.){3}[0-9]{1,3}(?!\.?[0-9])",
@@ -27,7 +28,7 @@ PATTERNS = {
 }
 ANY = "|".join(f"(?:{p})" for p in PATTERNS.values())
 #: A text without these has no entity.
-HINT = r"[0-9]{2}|@|Mr|Ms|Mrs|Miss|Mister|Herr|Frau|Monsieur|Madame|Mme|Mlle|Señor|Sr|госп|г-н|г-жа|[0-9a-fA-F]{32}|AKIA|gh[pousr]_|sk-|xox"
+HINT = r"[0-9]{2}|@|Mr|Ms|Mrs|Miss|Mister|Herr|Frau|Monsieur|Madame|Mme|Mlle|Señor|Sr|госп|г-н|г-жа|[0-9a-fA-F]{32}|AKIA|gh[pousr]_|sk-|xox|(?i:password|passwd|pwd|secret|token|key)\s{0,2}[=:]"
 #: Given names by gender and syllables of surnames, by script.
 GIVEN = {
     ("m", "latin"): "Adam Boris Carl David Emil Felix Georg Henri Ivan Jakob Karl Louis Martin Noel Oscar Paul Quentin Robert Simon Thomas".split(),
@@ -40,8 +41,9 @@ ROUNDS = 30
 
 
 def kind(value: Column) -> Column:
-    out = F.lit(None).cast("string")
-    for name, p in reversed(PATTERNS.items()):
+    """The type of a value; one known by its place alone is a secret."""
+    out = F.lit("secret")
+    for name, p in reversed([x for x in PATTERNS.items() if x[0] != "credential"]):
         out = F.when(value.rlike(f"^(?:{p})$"), name).otherwise(out)
     return out
 
@@ -117,7 +119,7 @@ def surrogates(entities: DataFrame, key: str) -> DataFrame:
     card = F.when(_luhn(_digits(value)) == 0, fixed).otherwise(F.col("moved"))
     ip = F.concat_ws(".", *[(_draw(seed, i) % 254 + 1).cast("string") for i in range(4)])
     hexes = value.rlike("^(?:[0-9a-f]+|[0-9A-F]+)$")
-    secret = F.when(hexes & value.rlike("^[0-9a-f]+$"), _shift(value, seed, True)).when(hexes, F.upper(_shift(F.lower(value), seed, True))).otherwise(F.concat(F.expr("substring(value, 1, 4)"), F.expr("substring(moved, 5)")))
+    secret = F.when(hexes & value.rlike("^[0-9a-f]+$"), _shift(value, seed, True)).when(hexes, F.upper(_shift(F.lower(value), seed, True))).when(value.rlike("^(?:AKIA|gh[pousr]_|sk-|xox)"), F.concat(F.expr("substring(value, 1, 4)"), F.expr("substring(moved, 5)"))).otherwise(F.col("moved"))
     iban = F.concat(F.expr("substring(value, 1, 2)"), F.expr("substring(moved, 3)"))
     out = (F.when(k == "email", email).when(k == "ipv4", ip).when(k == "card", card).when(k == "secret", secret).when(k == "iban", iban)
            .when(k == "name_m", _person(value, seed, key, "m")).when(k == "name_f", _person(value, seed, key, "f")).otherwise(F.col("moved")))
