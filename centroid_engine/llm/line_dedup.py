@@ -14,9 +14,8 @@ from math import comb
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import by_value, cut
+from .common import by_value, cut, fixed_filter, may_hold, probable, release
 from .components import components
-from .near_dup import _Hashes
 
 by_value(__name__)
 
@@ -26,68 +25,93 @@ BITS = 64
 CHUNK_WORDS = 60_000
 
 
-def normalise(line: str) -> str:
-    """Lower case, runs of digits as 0, all but letters and digits as one space."""
+#: Byte for byte: A-Z as a-z, digits as 0, other ASCII but the line feed as a space; letters beyond ASCII stay.
+FOLD = bytes(10 if c == 10 else c + 32 if 65 <= c <= 90 else 48 if 48 <= c <= 57 else c if 97 <= c <= 122 or c > 127 else 32 for c in range(256))
+LANE_WORDS = 255
+
+
+def folded(text: str) -> bytes:
+    """A text with its bytes folded; runs of digits become one 0."""
     import re
 
-    return re.sub(r"[\W_]+", " ", re.sub(r"\d+", "0", line.casefold())).strip()
+    data = text.encode("utf-8", "surrogatepass").translate(FOLD)
+    return re.sub(rb"00+", b"0", data) if b"00" in data else data
+
 
+def normalise(line: str) -> bytes:
+    return b" ".join(folded(line).split())
 
-def simhashes(words, offsets):
-    """64-bit SimHashes of the lines whose word hashes start at ``offsets`` (none empty): the majority of each bit."""
+
+def simhashes(words, starts):
+    """64-bit SimHashes of the lines whose word hashes begin at ``starts`` (none empty): the majority of each bit.
+
+    Eight bits are counted at once in the byte lanes of one integer, over pieces of at most 255 words.
+    """
     import numpy as np
 
-    bits = np.unpackbits(words.view(np.uint8).reshape(-1, 8), axis=1)
-    ones = np.add.reduceat(bits, offsets, axis=0, dtype=np.int32)
-    n = np.diff(np.append(offsets, len(words)))
-    return np.packbits(2 * ones > n[:, None], axis=1).view(np.int64).ravel()
+    ends = np.append(starts[1:], len(words))
+    sizes = ends - starts
+    pieces = -(-sizes // LANE_WORDS)
+    first = np.cumsum(pieces) - pieces
+    at = np.repeat(starts, pieces) + (np.arange(pieces.sum()) - np.repeat(first, pieces)) * LANE_WORDS
+    lanes = np.unpackbits(np.arange(256, dtype=np.uint8)[:, None], axis=1).view(np.uint64).ravel()
+    each = words.view(np.uint8).reshape(-1, 8)
+    ones = np.empty((len(at), 8), np.uint64)
+    for g in range(8):
+        ones[:, g] = np.add.reduceat(lanes[each[:, g]], at)
+    ones = np.add.reduceat(ones.view(np.uint8), first, axis=0, dtype=np.int32)
+    return np.packbits(2 * ones > sizes[:, None], axis=1).view(np.int64).ravel()
 
 
 def line_rows(docs: DataFrame) -> DataFrame:
-    """docs(doc_id, text) -> doc_id, line, key, sim, chars of each line that has a letter or digit; one scan."""
+    """docs(doc_id, text) -> doc_id, line, key, sim, size (words) of each line that has a letter or digit; one scan."""
     import pyarrow as pa
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         import numpy as np
-        import xxhash
+        from xxhash import xxh3_64_intdigest as digest
 
-        hashes = _Hashes()
         for batch in batches:
-            ids, nos, keys, chars, words, offsets, n = [], [], [], [], [], [], 0
+            ids: list[int] = []
+            nos: list[int] = []
+            keys: list[int] = []
+            sizes: list[int] = []
+            starts: list[int] = []
+            words: list[bytes] = []
 
             def made():
-                h = np.concatenate(words)  # noqa: B023
-                return pa.RecordBatch.from_arrays(
-                    [pa.array(ids, pa.int64()), pa.array(nos, pa.int32()), pa.array(np.array(keys, np.uint64).view(np.int64)), pa.array(simhashes(h, np.array(offsets))), pa.array(chars, pa.int32())],  # noqa: B023
-                    names=["doc_id", "line", "key", "sim", "chars"])
+                h = np.fromiter(map(digest, words), np.uint64, len(words))  # noqa: B023
+                out = pa.RecordBatch.from_arrays(
+                    [pa.array(ids, pa.int64()), pa.array(nos, pa.int32()), pa.array(np.array(keys, np.uint64).view(np.int64)), pa.array(simhashes(h, np.array(starts))), pa.array(sizes, pa.int32())],  # noqa: B023
+                    names=["doc_id", "line", "key", "sim", "size"])
+                for held in (ids, nos, keys, sizes, starts, words):  # noqa: B023
+                    held.clear()
+                return out
 
             for doc_id, text in zip(batch.column(0).to_pylist(), batch.column(1), strict=True):
-                for no, line in enumerate((text.as_py() or "").split("\n")):
-                    norm = normalise(line)
-                    if not norm:
+                for no, line in enumerate(folded(text.as_py() or "").split(b"\n")):
+                    found = line.split()
+                    if not found:
                         continue
-                    raw = norm.encode("utf-8", "surrogatepass")
-                    found = raw.split(b" ")
                     ids.append(doc_id)
                     nos.append(no)
-                    keys.append(xxhash.xxh3_64_intdigest(raw))
-                    chars.append(len(norm))
-                    offsets.append(n)
-                    words.append(np.fromiter(map(hashes.__getitem__, found), np.uint64, len(found)))
-                    n += len(found)
-                    if n >= CHUNK_WORDS:
+                    keys.append(digest(b" ".join(found)))
+                    sizes.append(len(found))
+                    starts.append(len(words))
+                    # each word once: else one frequent word decides all bits
+                    words.extend(set(found))
+                    if len(words) >= CHUNK_WORDS:
                         yield made()
-                        ids, nos, keys, chars, words, offsets, n = [], [], [], [], [], [], 0
             if ids:
                 yield made()
 
-    return docs.mapInArrow(run, "doc_id long, line int, key long, sim long, chars int")
+    return docs.mapInArrow(run, "doc_id long, line int, key long, sim long, size int")
 
 
 def n_blocks(lines: int, flips: int) -> int:
-    """The fewest blocks whose join keys (the agreeing blocks) have some more bits than the lines need."""
+    """The fewest blocks whose join keys (the agreeing blocks) have more forms than there are lines: about one chance meeting a key."""
     m = flips + 1
-    while m < 3 * flips and (m - flips) * (BITS // m) < max(1, lines).bit_length() + 4:
+    while m < 3 * flips and (m - flips) * (BITS // m) <= max(1, lines).bit_length():
         m += 1
     return m
 
@@ -101,61 +125,122 @@ def block_masks(m: int, flips: int) -> list[int]:
     return [x - (1 << 64) if x >> 63 else x for x in masks]
 
 
-def line_texts(docs: DataFrame, wanted: DataFrame) -> DataFrame:
-    """wanted(node, doc_id, line) -> node, norm: the normalised lines, from the documents that hold them."""
+def coded(line: str) -> str:
+    """A normalised line with one character for each word (20 bits of its hash), for an edit distance over words."""
+    from xxhash import xxh3_64_intdigest as digest
+
+    return "".join([chr(0x10000 + digest(w) % 0xFFFFF) for w in folded(line).split()])
+
+
+def line_codes(docs: DataFrame, wanted: DataFrame) -> DataFrame:
+    """wanted(node, doc_id, line) -> node, code, from the documents that hold the lines."""
     import pyarrow as pa
 
     lines = wanted.groupBy("doc_id").agg(F.collect_list(F.struct("line", "node")).alias("lines"))
-    held = docs.dropDuplicates(["doc_id"]).join(lines, "doc_id").select("lines", F.split("text", "\n").alias("all"))
-    rows = held.select("all", F.explode("lines").alias("l")).select(F.col("l")["node"].alias("node"), F.get("all", F.col("l")["line"]).alias("raw"))
+    held = probable(docs, "doc_id", wanted.select("doc_id")).dropDuplicates(["doc_id"]).join(lines, "doc_id").select("lines", F.split("text", "\n").alias("all"))
+    rows = held.select(F.explode(F.transform("lines", lambda x: F.struct(x["node"].alias("node"), F.get("all", x["line"]).alias("raw")))).alias("l")).select("l.node", "l.raw")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array([normalise(v.as_py() or "") for v in batch.column(1)], pa.string())], names=["node", "norm"])
+            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array([coded(v.as_py() or "") for v in batch.column(1)], pa.string())], names=["node", "code"])
 
-    return rows.mapInArrow(run, "node string, norm string")
+    return rows.mapInArrow(run, "node long, code string")
 
 
-def similar(edges: DataFrame, texts: DataFrame, percent: int) -> DataFrame:
-    """Edges (a, b) whose lines have 100 * (longer - edits) >= percent * longer."""
-    left = texts.select(F.col("node").alias("a"), F.col("norm").alias("ta"))
-    right = texts.select(F.col("node").alias("b"), F.col("norm").alias("tb"))
+def similar(edges: DataFrame, codes: DataFrame, percent: int) -> DataFrame:
+    """Edges (a, b) whose lines have 100 * (longer - edits) >= percent * longer, counted in words."""
+    left = codes.select(F.col("node").alias("a"), F.col("code").alias("ta"))
+    right = codes.select(F.col("node").alias("b"), F.col("code").alias("tb"))
     joined = edges.join(right, "b").join(left, "a").withColumn("most", F.expr(f"cast(floor({100 - percent} * greatest(length(ta), length(tb)) / 100) as int)"))
     return joined.where(F.expr("abs(length(ta) - length(tb)) <= most and levenshtein(ta, tb, most) >= 0")).select("a", "b")
 
 
+def least_size(percent: int) -> int:
+    """Words of the shortest line that can be similar to a different one: the longer of two needs enough words for one edit."""
+    if percent >= 100:
+        return 1 << 30
+    longer = -(-100 // (100 - percent))
+    return -(-percent * longer // 100)
+
+
+def length_bounds(percent: int) -> list[int]:
+    """Where the classes of line length begin: far enough apart that similar lines are of one class or of two in a row."""
+    out = [1]
+    while out[-1] < 1 << 20:
+        out.append(max(out[-1] + 1, -(-out[-1] * max(150, 10200 // percent) // 100)))
+    return out
+
+
+def _with_keys(keyed: DataFrame, held: DataFrame) -> DataFrame:
+    """keyed(node, sim, size, keys) -> (block, node, sim, size) for each key that may be in held(block)."""
+    import numpy as np
+    import pyarrow as pa
+
+    bits = fixed_filter(held.select("block"))
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            flat = batch.column(3).flatten().to_numpy()
+            at = np.repeat(np.arange(batch.num_rows), batch.column(3).value_lengths().to_numpy())
+            hit = np.flatnonzero(may_hold(bits.value, flat))
+            rows = batch.select([0, 1, 2]).take(pa.array(at[hit]))
+            yield pa.RecordBatch.from_arrays([pa.array(flat[hit]), *rows.columns], names=["block", "node", "sim", "size"])
+
+    return keyed.mapInArrow(run, "block long, node long, sim long, size int")
+
+
 def line_groups(docs: DataFrame, flips: int = FLIPS, percent: int = EDIT_PERCENT) -> tuple[DataFrame, DataFrame]:
-    """The lines (doc_id, line, key, sim, chars, node) and, for classes that repeat or have links, (node, keeper).
+    """The lines (doc_id, line, key, sim, size) and, for classes that repeat or have links, (node, keeper).
 
     ``keeper`` is the first (doc_id, line) of the connected group.
     """
     lines = cut(line_rows(docs))
-    node = F.concat_ws(".", "key", "sim", "chars")
-    classes = cut(lines.groupBy("key", "sim", "chars").agg(F.min(F.struct("doc_id", "line")).alias("first"), F.count(F.lit(1)).alias("n")).withColumn("node", node))
-    m = n_blocks(classes.count(), flips)
-    keys = F.array(*[F.xxhash64(F.lit(i), F.col("sim").bitwiseAND(F.lit(mask))) for i, mask in enumerate(block_masks(m, flips))])
-    bits = classes.select("node", "sim", "chars", F.explode(keys).alias("block"))
-    side = F.struct("node", "sim", "chars")
-    ends = bits.groupBy("block").agg(F.min(side).alias("lo"), F.max(side).alias("hi"), F.count(F.lit(1)).alias("size")).where("size > 1")
-    shared = cut(bits.join(ends, "block"))
+    # a class is known by all three; among the few that have links, 64 bits tell nodes apart
+    classes = lines.groupBy("key", "sim", "size").agg(F.min(F.struct("doc_id", "line")).alias("first"), F.count(F.lit(1)).alias("n"))
+    classes = cut(classes.withColumn("node", F.col("key")))
+    # a line too short for any edit to leave it similar can only be equal, and equal lines are one class
+    able = classes.where(F.col("size") >= least_size(percent))
+    m = n_blocks(able.count(), flips)
+    masks = block_masks(m, flips)
+    # lines whose lengths are too far apart cannot be similar: a key holds the class of the length, and a line that
+    # could be similar to one of the next class has keys of that too
+    bounds = length_bounds(percent)
+    kind = sum(((F.col("size") >= x).cast("int") for x in bounds[1:]), F.lit(0))
+    able = able.select("node", "sim", "size", kind.alias("kind"))
+    able = able.withColumn("near_next", 100 * F.col("size") >= percent * F.get(F.array(*map(F.lit, bounds[1:])), F.col("kind")))
+    # dealt out, so that the counts of a task's keys fit its memory (and the class of a line is worked out once)
+    spread = able.repartition(int(docs.sparkSession.conf.get("spark.sql.shuffle.partitions")), "node")
+    of = lambda p: F.array(*[F.xxhash64(F.lit(i), F.col("sim").bitwiseAND(F.lit(mask)), p) for i, mask in enumerate(masks)])
+    keyed = spread.select("node", "sim", "size", F.concat(of(F.col("kind")), F.when(F.col("near_next"), of(F.col("kind") + 1)).otherwise(F.array().cast("array<bigint>"))).alias("keys"))
+    # most keys have one line: the counts alone find the others, and only rows with such a key move
+    held = cut(keyed.select(F.explode("keys").alias("block")).groupBy("block").agg(F.count(F.lit(1)).alias("lines")).where("lines > 1"))
+    release(docs.sparkSession)
+    shared = cut(_with_keys(keyed, held).join(held.hint("shuffle_hash"), "block"))
+    release(docs.sparkSession)
+    side = F.struct("node", "sim", "size")
+    # the ends of a star: the earliest and the most frequent line of the block
+    known = shared.join(classes.select("node", "first", "n"), "node")
+    ends = known.groupBy("block").agg(F.min_by(side, F.struct("first", "node")).alias("lo"), F.max_by(side, F.struct("n", "node")).alias("hi"))
 
     def close(p: str, q: str):
-        longer, shorter = F.greatest(F.col(f"{p}.chars"), F.col(f"{q}.chars")), F.least(F.col(f"{p}.chars"), F.col(f"{q}.chars"))
-        return (F.bit_count(F.col(f"{p}.sim").bitwiseXOR(F.col(f"{q}.sim"))) <= flips) & (100 * shorter >= percent * longer) & (F.col(f"{p}.node") != F.col(f"{q}.node"))
+        # lines of too different lengths cannot be similar
+        x, y = F.col(f"{p}.size"), F.col(f"{q}.size")
+        near = F.bit_count(F.col(f"{p}.sim").bitwiseXOR(F.col(f"{q}.sim"))) <= flips
+        return near & (100 * x >= percent * y) & (100 * y >= percent * x) & (F.col(f"{p}.node") != F.col(f"{q}.node"))
 
-    me = shared.select(side.alias("me"), F.explode(F.array("lo", "hi")).alias("end"))
+    me = shared.join(ends, "block").select(side.alias("me"), F.explode(F.array("lo", "hi")).alias("end"))
     pair = (F.least("me.node", "end.node").alias("a"), F.greatest("me.node", "end.node").alias("b"))
     edges = cut(me.where(close("me", "end")).select(*pair).distinct())
 
     def verified(edges: DataFrame) -> DataFrame:
         nodes = edges.select(F.explode(F.array("a", "b")).alias("node")).distinct()
         at = classes.join(nodes, "node", "left_semi").select("node", F.col("first")["doc_id"].alias("doc_id"), F.col("first")["line"].alias("line"))
-        return similar(edges, cut(line_texts(docs, at)), percent)
+        return similar(edges, cut(line_codes(docs, at)), percent)
 
     links = cut(verified(edges))
     comp = cut(components(links))
     # blocks of three or more that still hold several groups: the pairs across them
-    inside = shared.where("size > 2").join(comp.withColumnRenamed("node", "__n"), F.col("node") == F.col("__n"), "left").select("block", side.alias("me"), F.coalesce("component", "node").alias("component"))
+    inside = shared.where("lines > 2").join(comp.withColumnRenamed("node", "__n"), F.col("node") == F.col("__n"), "left").select("block", side.alias("me"), F.coalesce("component", "node").alias("component"))
     groups = inside.groupBy("block", "component").agg(F.count(F.lit(1)).alias("k"))
     host = groups.groupBy("block").agg(F.count(F.lit(1)).alias("parts"), F.max_by("component", F.struct("k", "component")).alias("host")).where("parts > 1").select("block", "host")
     open_ = cut(inside.join(host, "block"))
@@ -166,25 +251,26 @@ def line_groups(docs: DataFrame, flips: int = FLIPS, percent: int = EDIT_PERCENT
     if more.limit(1).count():
         comp = cut(components(links.unionByName(verified(more))))
     grouped = classes.join(comp.withColumnRenamed("node", "__n"), F.col("node") == F.col("__n"), "left").where("n > 1 or component is not null")
-    grouped = grouped.select("key", "sim", "chars", "first", F.coalesce("component", "node").alias("component"))
+    grouped = grouped.select("key", "sim", "size", "first", F.coalesce("component", "node").alias("component"))
     keeper = grouped.groupBy("component").agg(F.min("first").alias("keeper"))
-    return lines, grouped.join(keeper, "component").select("key", "sim", "chars", "keeper")
+    return lines, grouped.join(keeper, "component").select("key", "sim", "size", "keeper")
 
 
 def dedup_lines(docs: DataFrame, id_col: str = "doc_id", text: str = "text", flips: int = FLIPS, percent: int = EDIT_PERCENT) -> DataFrame:
     """``docs`` with the lines of ``text`` removed that repeat an earlier line, and columns n_lines, n_removed.
 
-    Lines are equal or, after normalising, within ``flips`` bits of SimHash and ``percent`` edit similarity; of
+    Lines are equal or, after normalising (ASCII letters without case, digits, single spaces), within ``flips`` bits of SimHash and ``percent`` edit similarity; of
     each connected group the occurrence of least (id, line number) stays. Lines without letters or digits always
     stay. A text that loses all its lines becomes empty; null stays null with 0 lines. Rows that share an id count
     as one document. Ids must be integers. Columns named n_lines or n_removed are replaced.
     """
     plain = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text).alias("text"))
     lines, keepers = line_groups(plain, flips, percent)
-    gone = lines.join(keepers, ["key", "sim", "chars"]).where((F.col("doc_id") != F.col("keeper")["doc_id"]) | (F.col("line") != F.col("keeper")["line"]))
+    gone = lines.join(keepers.hint("shuffle_hash"), ["key", "sim", "size"]).where((F.col("doc_id") != F.col("keeper")["doc_id"]) | (F.col("line") != F.col("keeper")["line"]))
     gone = gone.groupBy("doc_id").agg(F.collect_set("line").alias("__gone")).withColumnRenamed("doc_id", "__id")
     keep = [c for c in docs.columns if c not in ("n_lines", "n_removed")]
-    out = docs.select(*keep).join(gone, F.col(id_col) == F.col("__id"), "left")
+    # hashed, not sorted: only the short lists are held, the texts stream by
+    out = docs.select(*keep).join(gone.hint("shuffle_hash"), F.col(id_col) == F.col("__id"), "left")
     all_lines = F.split(F.col(text), "\n")
     left = F.array_join(F.filter(all_lines, lambda x, i: ~F.array_contains("__gone", i)), "\n")
     return out.select(
