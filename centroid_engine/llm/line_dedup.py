@@ -1,8 +1,8 @@
-"""Fuzzy line deduplication: SimHash, pigeonhole blocks, edit similarity, one occurrence per connected group.
+"""Fuzzy line deduplication: candidates by shared pieces, edit similarity over characters, one occurrence per connected group.
 
-Equal normalised lines are one class from the start, so the SimHash join sees each text of a line once. The 64 bits
-are cut in m blocks; two hashes that differ in at most ``flips`` bits agree on some m - flips blocks, whatever m:
-more blocks make longer join keys and more keys, never other results, so m follows the number of lines.
+Equal normalised lines are one class from the start, so the join sees each text of a line once. Two short lines within
+``e`` edits share one of e + 1 pieces of the longer, near the same place: all such pairs are found. Longer lines meet by
+MinHash bands over runs of ten characters; the README states with what probability.
 """
 
 from __future__ import annotations
@@ -14,32 +14,37 @@ from math import comb
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import by_value, cut, fixed_filter, may_hold, probable, release
+from .common import by_value, cut, discard, fixed_filter, may_hold, probable, release
 from .components import components
 
 by_value(__name__)
 
-FLIPS = 3
 EDIT_PERCENT = 90
 BITS = 64
-CHUNK_WORDS = 60_000
+CHUNK_CHARS = 300_000
 
 
 #: Byte for byte: A-Z as a-z, digits as 0, other ASCII but the line feed as a space; letters beyond ASCII stay.
 FOLD = bytes(10 if c == 10 else c + 32 if 65 <= c <= 90 else 48 if 48 <= c <= 57 else c if 97 <= c <= 122 or c > 127 else 32 for c in range(256))
 LANE_WORDS = 255
+#: Runs of so many characters, bands of so many MinHashes.
+GRAM, ROWS, BANDS = 10, 2, 24
+#: Candidates by bands are compared in full if the SimHashes of their runs of SIM_GRAM characters differ in at most SIM_BITS bits.
+SIM_GRAM, SIM_BITS = 3, 24
+#: Lines that allow at most so many edits meet by their pieces.
+PIECE_EDITS = 3
 
 
-def folded(text: str) -> bytes:
+def folded(text: str) -> str:
     """A text with its bytes folded; runs of digits become one 0."""
     import re
 
-    data = text.encode("utf-8", "surrogatepass").translate(FOLD)
-    return re.sub(rb"00+", b"0", data) if b"00" in data else data
+    out = text.encode("utf-8", "surrogatepass").translate(FOLD).decode("utf-8", "surrogatepass")
+    return re.sub("00+", "0", out) if "00" in out else out
 
 
-def normalise(line: str) -> bytes:
-    return b" ".join(folded(line).split())
+def normalise(line: str) -> str:
+    return " ".join(folded(line).split())
 
 
 def simhashes(words, starts):
@@ -63,51 +68,133 @@ def simhashes(words, starts):
     return np.packbits(2 * ones > sizes[:, None], axis=1).view(np.int64).ravel()
 
 
-def line_rows(docs: DataFrame) -> DataFrame:
-    """docs(doc_id, text) -> doc_id, line, key, sim, size (words) of each line that has a letter or digit; one scan."""
+def most_edits(size: int, percent: int) -> int:
+    return (100 - percent) * size // 100
+
+
+def piece_limit(percent: int) -> int:
+    """Lines shorter than this allow at most PIECE_EDITS edits."""
+    return -(-100 * (PIECE_EDITS + 1) // (100 - percent)) if percent < 100 else 1 << 30
+
+
+def piece_places(size: int, percent: int) -> list[tuple[int, int, int, int]]:
+    """(length, number, start, end): where a line of ``size`` can hold a piece of one of ``length`` >= size.
+
+    A piece moved by k has at least |k| edits before it and |length - size + k| after it.
+    """
+    out = []
+    for length in range(size, min(size + PIECE_EDITS + 1, piece_limit(percent))):
+        edits, more = most_edits(length, percent), length - size
+        if not edits or more > edits:
+            continue
+        for i in range(edits + 1):
+            start, end = i * length // (edits + 1), (i + 1) * length // (edits + 1)
+            out += [(length, i, start + k, end + k) for k in range(-edits, edits + 1) if abs(k) + abs(more + k) <= edits and start + k >= 0 and end + k <= size]
+    return out
+
+
+def grams(lines: list[str], width: int):
+    """64-bit hashes of the runs of ``width`` characters of the lines (none shorter), and where each line's begin."""
+    import numpy as np
+
+    chars = np.frombuffer("".join(lines).encode("utf-32-le", "surrogatepass"), np.uint32).astype(np.uint64)
+    sizes = np.array([len(x) for x in lines])
+    ends = np.cumsum(sizes)
+    h = np.zeros(len(chars) - width + 1, np.uint64)
+    for i in range(width):
+        h = (h ^ chars[i : i + len(h)]) * np.uint64(0x9E3779B97F4A7C15)
+        h ^= h >> np.uint64(29)
+    h *= np.uint64(0xC2B2AE3D27D4EB4F)
+    h ^= h >> np.uint64(32)
+    whole = np.ones(len(chars), bool)
+    for i in range(1, width):
+        whole[ends - i] = False
+    counts = sizes - width + 1
+    return h[whole[: len(h)]], np.cumsum(counts) - counts
+
+
+def bands(lines: list[str]):
+    """BANDS 32-bit keys of each line, from the MinHashes of its runs of GRAM characters (no line is shorter)."""
+    import numpy as np
+
+    h, starts = grams(lines, GRAM)
+    h = (h >> np.uint64(32)).astype(np.uint32)
+    draw = np.random.RandomState(7).randint(0, 1 << 32, (BANDS, ROWS), np.uint64).astype(np.uint32) | np.uint32(1)
+    out = np.empty((len(lines), BANDS), np.uint32)
+    for j in range(BANDS):
+        key = np.zeros(len(lines), np.uint64)
+        for a in draw[j]:
+            key = (key ^ np.minimum.reduceat(h * a, starts)) * np.uint64(0x165667B19E3779F9)
+            key ^= key >> np.uint64(31)
+        out[:, j] = (key >> np.uint64(16)).astype(np.uint32)
+    return out.view(np.int32)
+
+
+def line_rows(docs: DataFrame, percent: int = EDIT_PERCENT) -> DataFrame:
+    """docs(doc_id, text) -> doc_id, line, key, more (hashes), size (characters), sim, pieces, marks of each line that has a letter or digit; one scan."""
     import pyarrow as pa
 
+    limit = piece_limit(percent)
+
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         import numpy as np
-        from xxhash import xxh3_64_intdigest as digest
+        from xxhash import xxh3_128_digest, xxh32_intdigest
 
+        places: dict[int, list] = {}
         for batch in batches:
             ids: list[int] = []
             nos: list[int] = []
-            keys: list[int] = []
-            sizes: list[int] = []
-            starts: list[int] = []
-            words: list[bytes] = []
+            norms: list[str] = []
+            held = 0
 
             def made():
-                h = np.fromiter(map(digest, words), np.uint64, len(words))  # noqa: B023
+                keys = np.frombuffer(b"".join([xxh3_128_digest(x.encode("utf-8", "surrogatepass")) for x in norms]), np.int64).reshape(-1, 2)  # noqa: B023
+                pieces, long_ = [], []
+                for i, x in enumerate(norms):  # noqa: B023
+                    n = len(x)
+                    if n < limit:
+                        at = places.get(n)
+                        if at is None:
+                            at = places[n] = piece_places(n, percent)
+                        pieces.append(list({xxh32_intdigest(f"{w} {k} {x[a:b]}".encode("utf-8", "surrogatepass")) - (1 << 31) for w, k, a, b in at}))
+                    else:
+                        pieces.append([])
+                    if 100 * n >= percent * limit:
+                        long_.append(i)
+                counts = np.zeros(len(norms) + 1, np.int32)  # noqa: B023
+                counts[np.array(long_, int) + 1] = BANDS
+                sims, marks = np.zeros(len(norms), np.int64), np.zeros(0, np.int32)  # noqa: B023
+                if long_:
+                    texts = [norms[i] for i in long_]  # noqa: B023
+                    marks = bands(texts).ravel()
+                    sims[long_] = simhashes(*grams(texts, SIM_GRAM))
                 out = pa.RecordBatch.from_arrays(
-                    [pa.array(ids, pa.int64()), pa.array(nos, pa.int32()), pa.array(np.array(keys, np.uint64).view(np.int64)), pa.array(simhashes(h, np.array(starts))), pa.array(sizes, pa.int32())],  # noqa: B023
-                    names=["doc_id", "line", "key", "sim", "size"])
-                for held in (ids, nos, keys, sizes, starts, words):  # noqa: B023
-                    held.clear()
+                    [pa.array(ids, pa.int64()), pa.array(nos, pa.int32()), pa.array(keys[:, 0].copy()), pa.array(keys[:, 1].copy()), pa.array([len(x) for x in norms], pa.int32()),  # noqa: B023
+                     pa.array(sims), pa.array(pieces, pa.list_(pa.int32())), pa.ListArray.from_arrays(pa.array(np.cumsum(counts, dtype=np.int32)), pa.array(marks))],
+                    names=["doc_id", "line", "key", "more", "size", "sim", "pieces", "marks"])
+                for had in (ids, nos, norms):  # noqa: B023
+                    had.clear()
                 return out
 
             for doc_id, text in zip(batch.column(0).to_pylist(), batch.column(1), strict=True):
-                for no, line in enumerate(folded(text.as_py() or "").split(b"\n")):
-                    found = line.split()
-                    if not found:
+                for no, line in enumerate(folded(text.as_py() or "").split("\n")):
+                    norm = " ".join(line.split())
+                    if not norm:
                         continue
                     ids.append(doc_id)
                     nos.append(no)
-                    keys.append(digest(b" ".join(found)))
-                    sizes.append(len(found))
-                    starts.append(len(words))
-                    # each word once: else one frequent word decides all bits
-                    words.extend(set(found))
-                    if len(words) >= CHUNK_WORDS:
+                    norms.append(norm)
+                    held += len(norm)
+                    if held >= CHUNK_CHARS:
                         yield made()
+                        held = 0
             if ids:
                 yield made()
 
-    return docs.mapInArrow(run, "doc_id long, line int, key long, sim long, size int")
+    return docs.mapInArrow(run, "doc_id long, line int, key long, more long, size int, sim long, pieces array<int>, marks array<int>")
 
 
+# The join by blocks of one SimHash: no longer part of line_groups, it missed most pairs that pass the edit test.
 def n_blocks(lines: int, flips: int) -> int:
     """The fewest blocks whose join keys (the agreeing blocks) have more forms than there are lines: about one chance meeting a key."""
     m = flips + 1
@@ -129,7 +216,7 @@ def coded(line: str) -> str:
     """A normalised line with one character for each word (20 bits of its hash), for an edit distance over words."""
     from xxhash import xxh3_64_intdigest as digest
 
-    return "".join([chr(0x10000 + digest(w) % 0xFFFFF) for w in folded(line).split()])
+    return "".join([chr(0x10000 + digest(w.encode("utf-8", "surrogatepass")) % 0xFFFFF) for w in folded(line).split()])
 
 
 def line_codes(docs: DataFrame, wanted: DataFrame) -> DataFrame:
@@ -189,33 +276,32 @@ def _with_keys(keyed: DataFrame, held: DataFrame) -> DataFrame:
     return keyed.mapInArrow(run, "block long, node long, sim long, size int")
 
 
-def line_groups(docs: DataFrame, flips: int = FLIPS, percent: int = EDIT_PERCENT) -> tuple[DataFrame, DataFrame]:
-    """The lines (doc_id, line, key, sim, size) and, for classes that repeat or have links, (node, keeper).
+def line_groups(docs: DataFrame, percent: int = EDIT_PERCENT) -> tuple[DataFrame, DataFrame]:
+    """The lines (doc_id, line, key, more, size) and, for classes that repeat or have links, (key, more, size, keeper).
 
     ``keeper`` is the first (doc_id, line) of the connected group.
     """
-    lines = cut(line_rows(docs))
+    rows = cut(line_rows(docs, percent))
+    lines = rows.select("doc_id", "line", "key", "more", "size")
     # a class is known by all three; among the few that have links, 64 bits tell nodes apart
-    classes = lines.groupBy("key", "sim", "size").agg(F.min(F.struct("doc_id", "line")).alias("first"), F.count(F.lit(1)).alias("n"))
+    classes = lines.groupBy("key", "more", "size").agg(F.min(F.struct("doc_id", "line")).alias("first"), F.count(F.lit(1)).alias("n"))
     classes = cut(classes.withColumn("node", F.col("key")))
-    # a line too short for any edit to leave it similar can only be equal, and equal lines are one class
-    able = classes.where(F.col("size") >= least_size(percent))
-    m = n_blocks(able.count(), flips)
-    masks = block_masks(m, flips)
     # lines whose lengths are too far apart cannot be similar: a key holds the class of the length, and a line that
     # could be similar to one of the next class has keys of that too
     bounds = length_bounds(percent)
     kind = sum(((F.col("size") >= x).cast("int") for x in bounds[1:]), F.lit(0))
-    able = able.select("node", "sim", "size", kind.alias("kind"))
-    able = able.withColumn("near_next", 100 * F.col("size") >= percent * F.get(F.array(*map(F.lit, bounds[1:])), F.col("kind")))
+    able = rows.where(F.size("pieces") + F.size("marks") > 0).select(F.col("key").alias("node"), "size", "sim", "pieces", "marks")
     # dealt out, so that the counts of a task's keys fit its memory (and the class of a line is worked out once)
-    spread = able.repartition(int(docs.sparkSession.conf.get("spark.sql.shuffle.partitions")), "node")
-    of = lambda p: F.array(*[F.xxhash64(F.lit(i), F.col("sim").bitwiseAND(F.lit(mask)), p) for i, mask in enumerate(masks)])
-    keyed = spread.select("node", "sim", "size", F.concat(of(F.col("kind")), F.when(F.col("near_next"), of(F.col("kind") + 1)).otherwise(F.array().cast("array<bigint>"))).alias("keys"))
+    able = able.dropDuplicates(["node"]).withColumn("kind", kind)
+    spread = cut(able.withColumn("near_next", 100 * F.col("size") >= percent * F.get(F.array(*map(F.lit, bounds[1:])), F.col("kind"))))
+    of = lambda p: F.transform("marks", lambda v, i: F.xxhash64(i, v, p))
+    keys = F.concat(F.transform("pieces", lambda v: F.xxhash64(v)), of(F.col("kind")), F.when(F.col("near_next"), of(F.col("kind") + 1)).otherwise(F.array().cast("array<bigint>")))
+    keyed = spread.select("node", "sim", "size", keys.alias("keys"))
     # most keys have one line: the counts alone find the others, and only rows with such a key move
     held = cut(keyed.select(F.explode("keys").alias("block")).groupBy("block").agg(F.count(F.lit(1)).alias("lines")).where("lines > 1"))
     release(docs.sparkSession)
     shared = cut(_with_keys(keyed, held).join(held.hint("shuffle_hash"), "block"))
+    discard(spread)
     release(docs.sparkSession)
     side = F.struct("node", "sim", "size")
     # the ends of a star: the earliest and the most frequent line of the block
@@ -225,7 +311,7 @@ def line_groups(docs: DataFrame, flips: int = FLIPS, percent: int = EDIT_PERCENT
     def close(p: str, q: str):
         # lines of too different lengths cannot be similar
         x, y = F.col(f"{p}.size"), F.col(f"{q}.size")
-        near = F.bit_count(F.col(f"{p}.sim").bitwiseXOR(F.col(f"{q}.sim"))) <= flips
+        near = (F.least(x, y) < piece_limit(percent)) | (F.bit_count(F.col(f"{p}.sim").bitwiseXOR(F.col(f"{q}.sim"))) <= SIM_BITS)
         return near & (100 * x >= percent * y) & (100 * y >= percent * x) & (F.col(f"{p}.node") != F.col(f"{q}.node"))
 
     me = shared.join(ends, "block").select(side.alias("me"), F.explode(F.array("lo", "hi")).alias("end"))
@@ -251,22 +337,23 @@ def line_groups(docs: DataFrame, flips: int = FLIPS, percent: int = EDIT_PERCENT
     if more.limit(1).count():
         comp = cut(components(links.unionByName(verified(more))))
     grouped = classes.join(comp.withColumnRenamed("node", "__n"), F.col("node") == F.col("__n"), "left").where("n > 1 or component is not null")
-    grouped = grouped.select("key", "sim", "size", "first", F.coalesce("component", "node").alias("component"))
+    grouped = grouped.select("key", "more", "size", "first", F.coalesce("component", "node").alias("component"))
     keeper = grouped.groupBy("component").agg(F.min("first").alias("keeper"))
-    return lines, grouped.join(keeper, "component").select("key", "sim", "size", "keeper")
+    return lines, grouped.join(keeper, "component").select("key", "more", "size", "keeper")
 
 
-def dedup_lines(docs: DataFrame, id_col: str = "doc_id", text: str = "text", flips: int = FLIPS, percent: int = EDIT_PERCENT) -> DataFrame:
+def dedup_lines(docs: DataFrame, id_col: str = "doc_id", text: str = "text", percent: int = EDIT_PERCENT) -> DataFrame:
     """``docs`` with the lines of ``text`` removed that repeat an earlier line, and columns n_lines, n_removed.
 
-    Lines are equal or, after normalising (ASCII letters without case, digits, single spaces), within ``flips`` bits of SimHash and ``percent`` edit similarity; of
+    Lines are equal or, after normalising (no case, digits as 0, only letters and digits, single spaces), have
+    ``percent`` edit similarity over characters and share a key of the candidate search (see the README for how many do); of
     each connected group the occurrence of least (id, line number) stays. Lines without letters or digits always
     stay. A text that loses all its lines becomes empty; null stays null with 0 lines. Rows that share an id count
     as one document. Ids must be integers. Columns named n_lines or n_removed are replaced.
     """
     plain = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text).alias("text"))
-    lines, keepers = line_groups(plain, flips, percent)
-    gone = lines.join(keepers.hint("shuffle_hash"), ["key", "sim", "size"]).where((F.col("doc_id") != F.col("keeper")["doc_id"]) | (F.col("line") != F.col("keeper")["line"]))
+    lines, keepers = line_groups(plain, percent)
+    gone = lines.join(keepers.hint("shuffle_hash"), ["key", "more", "size"]).where((F.col("doc_id") != F.col("keeper")["doc_id"]) | (F.col("line") != F.col("keeper")["line"]))
     gone = gone.groupBy("doc_id").agg(F.collect_set("line").alias("__gone")).withColumnRenamed("doc_id", "__id")
     keep = [c for c in docs.columns if c not in ("n_lines", "n_removed")]
     # hashed, not sorted: only the short lists are held, the texts stream by

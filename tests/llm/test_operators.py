@@ -371,6 +371,12 @@ def test_all_choices_of_blocks_find_the_same(spark):
     assert line_dedup.n_blocks(10, 3) == 4 and line_dedup.n_blocks(10**9, 3) > 5
 
 
+def test_one_word_of_twenty(spark):
+    lines = [" ".join("".join(chr(97 + ord(c) % 26) for c in hashlib.sha256(f"{s} {i}".encode()).hexdigest()[:7]) for i in range(20)) for s in range(12)]
+    near = [x.replace(x.split()[s], "another", 1) for s, x in enumerate(lines)]
+    assert line_dedup.dedup_lines(frame(spark, lines + near)).where((F.col("n_removed") == 1) & (F.col("doc_id") >= 12)).count() == 12
+
+
 # --- op8 ----------------------------------------------------------------------------------------------------------
 def alnum(t):
     return re.findall(r"[^\x00-\x2F\x3A-\x60\x7B-\x7F]+", "".join(c.lower() if "A" <= c <= "Z" else c for c in t or ""))
