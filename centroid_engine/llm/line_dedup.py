@@ -212,15 +212,8 @@ def block_masks(m: int, flips: int) -> list[int]:
     return [x - (1 << 64) if x >> 63 else x for x in masks]
 
 
-def coded(line: str) -> str:
-    """A normalised line with one character for each word (20 bits of its hash), for an edit distance over words."""
-    from xxhash import xxh3_64_intdigest as digest
-
-    return "".join([chr(0x10000 + digest(w.encode("utf-8", "surrogatepass")) % 0xFFFFF) for w in folded(line).split()])
-
-
-def line_codes(docs: DataFrame, wanted: DataFrame) -> DataFrame:
-    """wanted(node, doc_id, line) -> node, code, from the documents that hold the lines."""
+def line_texts(docs: DataFrame, wanted: DataFrame) -> DataFrame:
+    """wanted(node, doc_id, line) -> node, norm: the normalised lines, from the documents that hold them."""
     import pyarrow as pa
 
     lines = wanted.groupBy("doc_id").agg(F.collect_list(F.struct("line", "node")).alias("lines"))
@@ -229,15 +222,15 @@ def line_codes(docs: DataFrame, wanted: DataFrame) -> DataFrame:
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array([coded(v.as_py() or "") for v in batch.column(1)], pa.string())], names=["node", "code"])
+            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array([normalise(v.as_py() or "") for v in batch.column(1)], pa.string())], names=["node", "norm"])
 
-    return rows.mapInArrow(run, "node long, code string")
+    return rows.mapInArrow(run, "node long, norm string")
 
 
-def similar(edges: DataFrame, codes: DataFrame, percent: int) -> DataFrame:
-    """Edges (a, b) whose lines have 100 * (longer - edits) >= percent * longer, counted in words."""
-    left = codes.select(F.col("node").alias("a"), F.col("code").alias("ta"))
-    right = codes.select(F.col("node").alias("b"), F.col("code").alias("tb"))
+def similar(edges: DataFrame, texts: DataFrame, percent: int) -> DataFrame:
+    """Edges (a, b) whose lines have 100 * (longer - edits) >= percent * longer, counted in characters."""
+    left = texts.select(F.col("node").alias("a"), F.col("norm").alias("ta"))
+    right = texts.select(F.col("node").alias("b"), F.col("norm").alias("tb"))
     joined = edges.join(right, "b").join(left, "a").withColumn("most", F.expr(f"cast(floor({100 - percent} * greatest(length(ta), length(tb)) / 100) as int)"))
     return joined.where(F.expr("abs(length(ta) - length(tb)) <= most and levenshtein(ta, tb, most) >= 0")).select("a", "b")
 
@@ -321,7 +314,7 @@ def line_groups(docs: DataFrame, percent: int = EDIT_PERCENT) -> tuple[DataFrame
     def verified(edges: DataFrame) -> DataFrame:
         nodes = edges.select(F.explode(F.array("a", "b")).alias("node")).distinct()
         at = classes.join(nodes, "node", "left_semi").select("node", F.col("first")["doc_id"].alias("doc_id"), F.col("first")["line"].alias("line"))
-        return similar(edges, cut(line_codes(docs, at)), percent)
+        return similar(edges, cut(line_texts(docs, at)), percent)
 
     links = cut(verified(edges))
     comp = cut(components(links))

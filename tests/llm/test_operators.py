@@ -377,6 +377,49 @@ def test_one_word_of_twenty(spark):
     assert line_dedup.dedup_lines(frame(spark, lines + near)).where((F.col("n_removed") == 1) & (F.col("doc_id") >= 12)).count() == 12
 
 
+def edited(line, rng, share=0.1):
+    """A line after edits of single characters, or of words (odd draws), within ``share`` of its length."""
+    most, x = int(share * len(line)), list(line)
+    if rng.random() < 0.5:
+        words = line.split()
+        for i in rng.sample(range(len(words)), len(words)):
+            if len(words[i]) <= most:
+                most -= len(words[i])
+                words[i] = "".join(rng.choice("abcdefghij") for _ in words[i])
+        return " ".join(words)
+    for i in rng.sample(range(1, len(x) - 1), most):
+        x[i] = rng.choice("klmnopqrst")
+    return "".join(x)
+
+
+def line_pairs(sizes, share, n=150):
+    rng = random.Random(f"{sizes}{share}")
+    word = lambda: "".join(rng.choice("abcdefghijklmnoprstuvw") for _ in range(rng.randrange(2, 10)))
+    lines = []
+    while len(lines) < n:
+        line = word()
+        size = rng.randrange(*sizes)
+        while len(line) < size:
+            line += " " + word()
+        lines.append(line[: size - 1] + "x")
+    return [(x, edited(x, rng, share)) for x in lines]
+
+
+@pytest.mark.parametrize("sizes, share, least", [((10, 40), 0.1, 1), ((40, 120), 0.1, 0.75), ((120, 600), 0.1, 0.75), ((40, 600), 0.05, 0.97)])
+def test_recall_by_edit_similarity(spark, sizes, share, least):
+    pairs = [(a, b) for a, b in line_pairs(sizes, share) if a != b and edits(a, b) <= len(a) // 10]
+    out = line_dedup.dedup_lines(frame(spark, [x for pair in zip(*pairs, strict=True) for x in pair]))
+    found = out.where((F.col("n_removed") == 1) & (F.col("doc_id") >= len(pairs))).count()
+    print("recall", sizes, share, found, len(pairs))
+    assert found >= least * len(pairs) > 100 and out.where((F.col("n_removed") == 1) & (F.col("doc_id") < len(pairs))).count() == 0
+
+
+def test_lines_with_typos(spark):
+    texts = ["the committee approved international agreements yesterday evening", "the committee approved international agreemants yesterday evening", "short line", "short lime", "shirt lime", "tiny", "tint"]
+    got = [r["n_removed"] for r in line_dedup.dedup_lines(frame(spark, texts)).orderBy("doc_id").collect()]
+    assert got == [0, 1, 0, 1, 1, 0, 0]
+
+
 # --- op8 ----------------------------------------------------------------------------------------------------------
 def alnum(t):
     return re.findall(r"[^\x00-\x2F\x3A-\x60\x7B-\x7F]+", "".join(c.lower() if "A" <= c <= "Z" else c for c in t or ""))
