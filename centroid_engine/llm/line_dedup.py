@@ -24,8 +24,8 @@ BITS = 64
 CHUNK_CHARS = 300_000
 
 
-#: Byte for byte: A-Z as a-z, digits as 0, other ASCII but the line feed as a space; letters beyond ASCII stay.
-FOLD = bytes(10 if c == 10 else c + 32 if 65 <= c <= 90 else 48 if 48 <= c <= 57 else c if 97 <= c <= 122 or c > 127 else 32 for c in range(256))
+#: Byte for byte, for ASCII texts: A-Z as a-z, digits as 0, all else but the line feed as a space.
+FOLD = bytes(10 if c == 10 else c + 32 if 65 <= c <= 90 else 48 if 48 <= c <= 57 else c if 97 <= c <= 122 else 32 for c in range(256))
 LANE_WORDS = 255
 #: Runs of so many characters, bands of so many MinHashes.
 GRAM, ROWS, BANDS = 10, 2, 24
@@ -36,11 +36,13 @@ PIECE_EDITS = 3
 
 
 def folded(text: str) -> str:
-    """A text with its bytes folded; runs of digits become one 0."""
+    """A text in lower case, all but letters and digits as spaces (line feeds stay); runs of digits become one 0."""
     import re
 
-    out = text.encode("utf-8", "surrogatepass").translate(FOLD).decode("utf-8", "surrogatepass")
-    return re.sub("00+", "0", out) if "00" in out else out
+    if text.isascii():
+        out = text.encode().translate(FOLD).decode()
+        return re.sub("00+", "0", out) if "00" in out else out
+    return re.sub(r"\d+", "0", re.sub(r"[^\w\s]|_", " ", text.casefold()))
 
 
 def normalise(line: str) -> str:

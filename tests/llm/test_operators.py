@@ -420,6 +420,12 @@ def test_lines_with_typos(spark):
     assert got == [0, 1, 0, 1, 1, 0, 0]
 
 
+def test_lines_beyond_ascii(spark):
+    texts = ["ÜBER «Straße» – 12\u00a0Привет…", "über \"strasse\" - 7 ПРИВЕТ", "ΑΘΗΝΑ’S", "αθηνα's", "ab", "AB!"]
+    got = [r["n_removed"] for r in line_dedup.dedup_lines(frame(spark, texts)).orderBy("doc_id").collect()]
+    assert got == [0, 1, 0, 1, 0, 1]
+
+
 # --- op8 ----------------------------------------------------------------------------------------------------------
 def alnum(t):
     return re.findall(r"[^\x00-\x2F\x3A-\x60\x7B-\x7F]+", "".join(c.lower() if "A" <= c <= "Z" else c for c in t or ""))
