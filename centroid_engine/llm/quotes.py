@@ -82,8 +82,8 @@ def link_quotes(messages: DataFrame, conv: str = "conv_id", turn: str = "turn",
     """One row per row of ``messages``: conv_id, turn, role, text, n_quotes, n_linked, parent_turn, root_turn, depth, source_conv, source_turn, formatted.
 
     ``text`` is without quotes. A quoted passage comes from the first earlier turn of its conversation that says it
-    (whole, or else by its lines), or else from the first such turn of any other conversation (source_conv,
-    source_turn). parent_turn is the latest turn that the message's outermost quotes come from; depth and root_turn
+    (whole, or else by its paragraphs and lines), or else, in the same way, from the first such turn of any other
+    conversation (source_conv, source_turn). parent_turn is the latest turn that the message's outermost quotes come from; depth and root_turn
     follow parents to the start of the thread. Sorted by conv_id, root_turn, turn, a reply stands after what it
     answers. Rows with a null id or turn, empty and null texts keep their row and have no links; repeated (conv_id,
     turn) share their links. Other columns are ignored.
@@ -95,9 +95,17 @@ def link_quotes(messages: DataFrame, conv: str = "conv_id", turn: str = "turn",
     asked = cut(asked.select("conv_id", "turn", "no", F.col("q")["level"].alias("level"), F.posexplode(F.col("q")["hashes"]).alias("part", "hash")))
     here = asked.join(first, ["conv_id", "hash"], "left").withColumn("at", F.when(F.col("at") < F.col("turn"), F.col("at")))
     # the whole passage is part 0; its lines count only where it is unknown
-    here = cut(here.groupBy("conv_id", "turn", "no", "level").agg(F.min_by("at", F.when(F.col("at").isNotNull(), F.col("part"))).alias("at"), F.min_by("hash", "part").alias("hash")))
-    anywhere = said.join(here.where("at is null").select("hash").distinct(), "hash", "left_semi").groupBy("hash").agg(F.min(F.struct("conv_id", "turn")).alias("src"))
-    here = here.join(anywhere, "hash", "left").withColumn("src", F.when(F.col("at").isNull() & (F.col("src")["conv_id"] != F.col("conv_id")), F.col("src")))
+    quote = ["conv_id", "turn", "no", "level"]
+    here = cut(here.groupBy(*quote).agg(F.min_by("at", F.when(F.col("at").isNotNull(), F.col("part"))).alias("at")))
+    # the others, part by part: the first conversation that says it, or the second where the first is the asker's own
+    lost = cut(asked.join(here.where("at is null").select(*quote), quote, "left_semi"))
+    anywhere = cut(first.join(lost.select("hash").distinct(), "hash", "left_semi"))
+    one = cut(anywhere.groupBy("hash").agg(F.min(F.struct("conv_id", F.col("at").alias("turn"))).alias("one")))
+    rest = anywhere.join(one.select("hash", F.col("one")["conv_id"].alias("conv_id")), ["hash", "conv_id"], "left_anti")
+    two = rest.groupBy("hash").agg(F.min(F.struct("conv_id", F.col("at").alias("turn"))).alias("two"))
+    found = lost.join(one, "hash").join(two, "hash", "left").withColumn("src", F.when(F.col("one")["conv_id"] != F.col("conv_id"), F.col("one")).otherwise(F.col("two")))
+    found = found.where("src is not null").groupBy(*quote).agg(F.min_by("src", "part").alias("src"))
+    here = here.join(found, quote, "left")
     links = cut(here.groupBy("conv_id", "turn").agg(
         F.countDistinct("no").alias("n_quotes"), F.count_if(F.col("at").isNotNull() | F.col("src").isNotNull()).alias("n_linked"),
         F.max_by("at", F.when(F.col("at").isNotNull(), F.struct(-F.col("level"), F.col("at")))).alias("parent_turn"), F.min("src").alias("src")))

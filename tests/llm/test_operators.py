@@ -213,6 +213,14 @@ def test_quotes(spark):
     assert quotes.link_quotes(df).count() == len(rows) and quotes.link_quotes(df.limit(0)).count() == 0
 
 
+def test_parts_of_other_conversations(spark):
+    said = "first paragraph here\nits second line\n\nsecond paragraph\n\nthird paragraph"
+    rows = [(1, 0, "> only later here\nq"), (1, 1, "only later here"), (3, 0, said), (4, 0, "x\n> first paragraph here\n> its second line\n>\n> third paragraph\nno"), (5, 0, "> its second line\n> unheard of\nno"), (6, 0, "only later here"), (7, 0, "only later here")]
+    got = {(r["conv_id"], r["turn"]): (r["n_linked"], r["source_conv"], r["source_turn"]) for r in quotes.link_quotes(spark.createDataFrame([(c, t, "user", x) for c, t, x in rows], "conv_id long, turn long, role string, text string")).collect()}
+    assert got[4, 0] == (1, 3, 0) and got[5, 0] == (1, 3, 0)  # two paragraphs of three, one line of two
+    assert got[1, 0] == (1, 6, 0)  # the own conversation is the first that says it
+
+
 def test_long_thread(spark):
     rows = [(7, i, "u", f"say {i}" if not i else f"> say {i - 1}\nsay {i}") for i in range(40)]
     got = quotes.link_quotes(spark.createDataFrame(rows, CHAT)).collect()
