@@ -28,7 +28,7 @@ PATTERNS = {
 }
 ANY = "|".join(f"(?:{p})" for p in PATTERNS.values())
 #: A text without these has no entity.
-HINT = r"[0-9]{2}|@|Mr|Ms|Mrs|Miss|Mister|Herr|Frau|Monsieur|Madame|Mme|Mlle|Señor|Sr|госп|г-н|г-жа|[0-9a-fA-F]{32}|AKIA|gh[pousr]_|sk-|xox|(?i:password|passwd|pwd|secret|token|key)\s{0,2}[=:]"
+HINT = r"[0-9]{2}|[0-9][.][0-9]|@|Mr|Ms|Mrs|Miss|Mister|Herr|Frau|Monsieur|Madame|Mme|Mlle|Señor|Sr|госп|г-н|г-жа|[0-9a-fA-F]{32}|AKIA|gh[pousr]_|sk-|xox|(?i:password|passwd|pwd|secret|token|key)\s{0,2}[=:]"
 #: Given names by gender and syllables of surnames, by script.
 GIVEN = {
     ("m", "latin"): "Adam Boris Carl David Emil Felix Georg Henri Ivan Jakob Karl Louis Martin Noel Oscar Paul Quentin Robert Simon Thomas".split(),

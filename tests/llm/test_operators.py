@@ -193,6 +193,17 @@ def test_collisions_draw_again(spark):
     assert len({r["surrogate"] for r in got}) == 300 and not {r["surrogate"] for r in got} & {r["value"] for r in got}
 
 
+def test_shortest_matches_pass_the_hint(spark):
+    shortest = {"email": "a@b.cd", "secret": "sk-" + "a" * 20, "credential": "token=abcde1", "iban": "DE1 2".replace(" ", "") + "ABCDEFGH", "card": "1234 1234 1234 1", "ipv4": "8.8.8.8", "ssn": "123-45-6789", "phone": "12 34 56", "name_m": "Sr X", "name_f": "Ms X"}
+    assert set(shortest) == set(pii.PATTERNS)
+    rows = spark.createDataFrame([(k, f"at {v} it") for k, v in shortest.items()], "k string, t string")
+    for k, p in pii.PATTERNS.items():
+        assert rows.where(F.col("k") == k).where(F.col("t").rlike(p) & F.col("t").rlike(pii.HINT)).count() == 1, k
+    out = [r["text"] for r in pii.pseudonymise(frame(spark, ["the resolver at 8.8.8.8 answered", "8.8.8.8 and 10.11.12.13"]), "k").orderBy("doc_id").collect()]
+    new = out[0].removeprefix("the resolver at ").removesuffix(" answered")
+    assert new != "8.8.8.8" and out[1].startswith(new + " and ")
+
+
 # --- op4 ----------------------------------------------------------------------------------------------------------
 CHAT = "conv_id bigint, turn bigint, role string, text string"
 
