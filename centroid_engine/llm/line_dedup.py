@@ -1,71 +1,98 @@
 """Fuzzy line deduplication: candidates by shared pieces, edit similarity over characters, one occurrence per connected group.
 
 Equal normalised lines are one class from the start, so the join sees each text of a line once. Two short lines within
-``e`` edits share one of e + 1 pieces of the longer, near the same place: all such pairs are found. Longer lines meet by
-MinHash bands over runs of ten characters; the README states with what probability.
+``e`` edits share one of e + 1 pieces of the longer, near the same place: all such pairs are found (pigeonhole). Longer
+lines meet where they have the same MinHash of their runs of fourteen characters; the README states with what
+probability, and why blocks of one SimHash could not do it. The SimHash sorts out chance meetings.
 """
 
 from __future__ import annotations
 
+import re
 from collections.abc import Iterator
-from itertools import combinations
-from math import comb
 
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import by_value, cut, discard, fixed_filter, may_hold, probable, release
+from .across import pairs_across
+from .common import by_value, cut, fixed_filter, may_hold, probable
 from .components import components
+from .edits import within
 
 by_value(__name__)
 
 EDIT_PERCENT = 90
-BITS = 64
-CHUNK_CHARS = 300_000
+CHUNK_CHARS, TURN_CHARS = 300_000, 32_000
 
 
-#: Byte for byte, for ASCII texts: A-Z as a-z, digits as 0, all else but the line feed as a space.
-FOLD = bytes(10 if c == 10 else c + 32 if 65 <= c <= 90 else 48 if 48 <= c <= 57 else c if 97 <= c <= 122 else 32 for c in range(256))
-LANE_WORDS = 255
-#: Runs of so many characters, bands of so many MinHashes.
-GRAM, ROWS, BANDS = 10, 2, 24
-#: Candidates by bands are compared in full if the SimHashes of their runs of SIM_GRAM characters differ in at most SIM_BITS bits.
-SIM_GRAM, SIM_BITS = 3, 24
+LANE_RUNS = 255
+#: Runs of so many characters, so many MinHashes of MARK_BYTES each; the first characters of words that make the SimHash.
+GRAM, MARKS, MARK_BYTES, SIM_GRAM = 14, 16, 5, 4
+#: The MinHashes of a line as columns of eight bytes.
+MARK_COLS = [f"m{i}" for i in range(MARKS * MARK_BYTES // 8)]
+#: Lines that meet are compared in full if their SimHashes differ in at most so many of 64 bits.
+SIM_BITS = 24
 #: Lines that allow at most so many edits meet by their pieces.
 PIECE_EDITS = 3
+#: Keys that one task of the count holds.
+TASK_KEYS = 2_000_000
 
 
-def folded(text: str) -> str:
-    """A text in lower case, all but letters and digits as spaces (line feeds stay); runs of digits become one 0."""
-    import re
+def _folded_slowly(text: str) -> str:
+    return re.sub(r"\d", "0", re.sub(r"[^\w\n]|_", " ", text.casefold()))
+
 
-    if text.isascii():
-        out = text.encode().translate(FOLD).decode()
-        return re.sub("00+", "0", out) if "00" in out else out
-    return re.sub(r"\d+", "0", re.sub(r"[^\w\s]|_", " ", text.casefold()))
+#: Byte for byte, for texts of Latin letters: what the slow way makes of each (sharp s and micro are seen to apart).
+FOLD = bytes(c if c in (0xB5, 0xDF) else ord(_folded_slowly(chr(c))) for c in range(256))
+#: Typographic marks that Latin texts hold besides.
+TYPOGRAPHIC = "\u2018\u2019\u201c\u201d\u201e\u2013\u2014\u2026\u2039\u203a\u2022\u20ac"
+
+
+def folded(text: str) -> str:
+    """A text in lower case, all but letters and digits as spaces, never two in a row (line feeds stay); runs of digits become one 0."""
+    try:
+        raw = text.encode("latin-1")
+    except UnicodeEncodeError:
+        for c in TYPOGRAPHIC:
+            text = text.replace(c, " ")
+        try:
+            raw = text.encode("latin-1")
+        except UnicodeEncodeError:
+            raw = None
+    if raw is None or b"\xb5" in raw:
+        out = _folded_slowly(text)
+    else:
+        out = raw.translate(FOLD).replace(b"\xdf", b"ss").decode("latin-1")
+    while "00" in out:
+        out = out.replace("00", "0")
+    while "  " in out:
+        out = out.replace("  ", " ")
+    return out
 
 
 def normalise(line: str) -> str:
-    return " ".join(folded(line).split())
+    return folded(line).strip()
 
 
-def simhashes(words, starts):
-    """64-bit SimHashes of the lines whose word hashes begin at ``starts`` (none empty): the majority of each bit.
+def simhashes(h, starts, ends):
+    """64-bit SimHashes of the lines whose run hashes are h[start:end] (none empty): the majority of each bit.
 
-    Eight bits are counted at once in the byte lanes of one integer, over pieces of at most 255 words.
+    Eight bits are counted at once in the byte lanes of one integer, over pieces of at most 255 runs.
     """
     import numpy as np
 
-    ends = np.append(starts[1:], len(words))
     sizes = ends - starts
-    pieces = -(-sizes // LANE_WORDS)
+    pieces = -(-sizes // LANE_RUNS)
     first = np.cumsum(pieces) - pieces
-    at = np.repeat(starts, pieces) + (np.arange(pieces.sum()) - np.repeat(first, pieces)) * LANE_WORDS
-    lanes = np.unpackbits(np.arange(256, dtype=np.uint8)[:, None], axis=1).view(np.uint64).ravel()
-    each = words.view(np.uint8).reshape(-1, 8)
+    at = np.repeat(starts, pieces) + (np.arange(pieces.sum()) - np.repeat(first, pieces)) * LANE_RUNS
+    spans = np.stack([at, np.minimum(at + LANE_RUNS, np.repeat(ends, pieces))], axis=1).ravel()
+    h = np.append(h, np.uint64(0))
+    lane = np.empty_like(h)
     ones = np.empty((len(at), 8), np.uint64)
     for g in range(8):
-        ones[:, g] = np.add.reduceat(lanes[each[:, g]], at)
+        np.right_shift(h, np.uint64(g), out=lane)
+        np.bitwise_and(lane, np.uint64(0x0101010101010101), out=lane)
+        ones[:, g] = np.add.reduceat(lane, spans)[::2]
     ones = np.add.reduceat(ones.view(np.uint8), first, axis=0, dtype=np.int32)
     return np.packbits(2 * ones > sizes[:, None], axis=1).view(np.int64).ravel()
 
@@ -95,92 +122,128 @@ def piece_places(size: int, percent: int) -> list[tuple[int, int, int, int]]:
     return out
 
 
-def grams(lines: list[str], width: int):
-    """64-bit hashes of the runs of ``width`` characters of the lines (none shorter), and where each line's begin."""
+def _mix(h):
+    """Scrambles 64-bit integers, in place."""
+    import numpy as np
+
+    h *= np.uint64(0x9E3779B97F4A7C15)
+    h ^= h >> np.uint64(29)
+    return h
+
+
+def grams(lines: list[str]):
+    """64-bit hashes of the runs of GRAM and of SIM_GRAM characters, and where each line begins and ends among the characters.
+
+    Runs are polynomials of their characters: one of 2n is made of two of n, other widths of a doubled part and a rest.
+    (Runs over the end of a line belong to none.)
+    """
     import numpy as np
 
-    chars = np.frombuffer("".join(lines).encode("utf-32-le", "surrogatepass"), np.uint32).astype(np.uint64)
+    chars = np.frombuffer("".join(lines).encode("utf-32-le", "surrogatepass"), np.uint32)
     sizes = np.array([len(x) for x in lines])
     ends = np.cumsum(sizes)
-    h = np.zeros(len(chars) - width + 1, np.uint64)
-    for i in range(width):
-        h = (h ^ chars[i : i + len(h)]) * np.uint64(0x9E3779B97F4A7C15)
-        h ^= h >> np.uint64(29)
-    h *= np.uint64(0xC2B2AE3D27D4EB4F)
-    h ^= h >> np.uint64(32)
-    whole = np.ones(len(chars), bool)
-    for i in range(1, width):
-        whole[ends - i] = False
-    counts = sizes - width + 1
-    return h[whole[: len(h)]], np.cumsum(counts) - counts
-
-
-def bands(lines: list[str]):
-    """BANDS 32-bit keys of each line, from the MinHashes of its runs of GRAM characters (no line is shorter)."""
+    h = chars.astype(np.uint64)
+    h += np.uint64(1)
+    power, factor, size = {1: _mix(h)}, np.uint64(0xD6E8FEB86659FD93), 1
+    factors = {1: factor}
+
+    def joined(p, q, by):
+        out = p[: len(q)] * by
+        out += q
+        return out
+
+    with np.errstate(over="ignore"):
+        while 2 * size <= GRAM:
+            power[2 * size], factors[2 * size] = joined(power[size], power[size][size:], factors[size]), factors[size] * factors[size]
+            size *= 2
+        wide, have = None, 0
+        for size in sorted(power):
+            if GRAM & size:
+                q = power[size][have:]
+                wide = q if wide is None else joined(wide, q, factors[size])
+                have += size
+    return _mix(wide if wide is not power[size] else wide.copy()), power[SIM_GRAM], chars, ends - sizes, ends
+
+
+def word_simhashes(h, chars, starts, ends):
+    """SimHashes of the lines, over the first SIM_GRAM characters of their words."""
     import numpy as np
 
-    h, starts = grams(lines, GRAM)
-    h = (h >> np.uint64(32)).astype(np.uint32)
-    draw = np.random.RandomState(7).randint(0, 1 << 32, (BANDS, ROWS), np.uint64).astype(np.uint32) | np.uint32(1)
-    out = np.empty((len(lines), BANDS), np.uint32)
-    for j in range(BANDS):
-        key = np.zeros(len(lines), np.uint64)
-        for a in draw[j]:
-            key = (key ^ np.minimum.reduceat(h * a, starts)) * np.uint64(0x165667B19E3779F9)
-            key ^= key >> np.uint64(31)
-        out[:, j] = (key >> np.uint64(16)).astype(np.uint32)
-    return out.view(np.int32)
+    begins = np.zeros(len(chars) + 1, bool)
+    begins[1:] = chars == 32
+    for i in range(1, SIM_GRAM):
+        begins[ends - i] = False
+    begins[starts] = True
+    first = np.flatnonzero(begins[: len(h)])
+    at = np.searchsorted(first, starts)
+    return simhashes(_mix(h[first]), at, np.append(at[1:], len(first)))
+
+
+def marks(h, starts, ends):
+    """MARKS MinHashes of each line: of its run hashes the one nearest to a fixed number, as unsigned 64-bit integers."""
+    import numpy as np
+
+    points = _mix(_mix(np.arange(1, MARKS + 1, dtype=np.uint64)))
+    spans = np.stack([starts, ends], axis=1).ravel()
+    h = np.append(h, np.uint64(0))
+    near = np.empty_like(h)
+    out = np.empty((len(starts), MARKS), np.uint64)
+    for j, c in enumerate(points):
+        np.bitwise_xor(h, c, out=near)
+        out[:, j] = np.minimum.reduceat(near, spans)[::2] ^ c
+    return out
 
 
 def line_rows(docs: DataFrame, percent: int = EDIT_PERCENT) -> DataFrame:
-    """docs(doc_id, text) -> doc_id, line, key, more (hashes), size (characters), sim, pieces, marks of each line that has a letter or digit; one scan."""
+    """docs(doc_id, text) -> doc_id, line, key, more (hashes), size (characters), sim, pieces, MARK_COLS of each line that has a letter or digit; one scan."""
     import pyarrow as pa
 
     limit = piece_limit(percent)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         import numpy as np
-        from xxhash import xxh3_128_digest, xxh32_intdigest
+        from xxhash import xxh3_64_intdigest, xxh3_128_digest
 
         places: dict[int, list] = {}
+
+        def made(ids: list[int], nos: list[int], norms: list[str]) -> pa.RecordBatch:
+            keys = np.frombuffer(b"".join([xxh3_128_digest(x.encode("utf-8", "surrogatepass")) for x in norms]), np.int64).reshape(-1, 2)
+            pieces, long_ = [], []
+            for i, x in enumerate(norms):
+                n = len(x)
+                found = None
+                if n < limit:
+                    at = places.get(n)
+                    if at is None:
+                        at = places[n] = piece_places(n, percent)
+                    found = list({xxh3_64_intdigest(f"{w} {k} {x[a:b]}".encode("utf-8", "surrogatepass")) - (1 << 63) for w, k, a, b in at}) or None
+                pieces.append(found)
+                if 100 * n >= percent * limit:
+                    long_.append(i)
+            sims, sketches = np.zeros(len(norms), np.int64), np.zeros((len(norms), len(MARK_COLS)), np.int64)
+            # in turns of so many characters that their hashes stay near the processor
+            sizes = np.cumsum([len(norms[i]) for i in long_])
+            turns = np.flatnonzero(np.diff(sizes // TURN_CHARS, prepend=-1)).tolist()
+            for a, b in zip(turns, [*turns[1:], len(long_)], strict=False):
+                wide, small, chars, starts, ends = grams([norms[i] for i in long_[a:b]])
+                sims[long_[a:b]] = word_simhashes(small, chars, starts, ends)
+                found = marks(wide, starts, ends - GRAM + 1)
+                sketches[long_[a:b]] = np.ascontiguousarray(found.view(np.uint8).reshape(b - a, MARKS, 8)[:, :, :MARK_BYTES]).reshape(b - a, -1).view(np.int64)
+            has = np.zeros(len(norms), bool)
+            has[long_] = True
+            return pa.RecordBatch.from_arrays(
+                [pa.array(ids, pa.int64()), pa.array(nos, pa.int32()), pa.array(keys[:, 0].copy()), pa.array(keys[:, 1].copy()), pa.array([len(x) for x in norms], pa.int32()),
+                 pa.array(sims), pa.array(pieces, pa.list_(pa.int64())), *[pa.array(sketches[:, j].copy(), mask=~has) for j in range(len(MARK_COLS))]],
+                names=["doc_id", "line", "key", "more", "size", "sim", "pieces", *MARK_COLS])
+
         for batch in batches:
             ids: list[int] = []
             nos: list[int] = []
             norms: list[str] = []
             held = 0
-
-            def made():
-                keys = np.frombuffer(b"".join([xxh3_128_digest(x.encode("utf-8", "surrogatepass")) for x in norms]), np.int64).reshape(-1, 2)  # noqa: B023
-                pieces, long_ = [], []
-                for i, x in enumerate(norms):  # noqa: B023
-                    n = len(x)
-                    if n < limit:
-                        at = places.get(n)
-                        if at is None:
-                            at = places[n] = piece_places(n, percent)
-                        pieces.append(list({xxh32_intdigest(f"{w} {k} {x[a:b]}".encode("utf-8", "surrogatepass")) - (1 << 31) for w, k, a, b in at}))
-                    else:
-                        pieces.append([])
-                    if 100 * n >= percent * limit:
-                        long_.append(i)
-                counts = np.zeros(len(norms) + 1, np.int32)  # noqa: B023
-                counts[np.array(long_, int) + 1] = BANDS
-                sims, marks = np.zeros(len(norms), np.int64), np.zeros(0, np.int32)  # noqa: B023
-                if long_:
-                    texts = [norms[i] for i in long_]  # noqa: B023
-                    marks = bands(texts).ravel()
-                    sims[long_] = simhashes(*grams(texts, SIM_GRAM))
-                out = pa.RecordBatch.from_arrays(
-                    [pa.array(ids, pa.int64()), pa.array(nos, pa.int32()), pa.array(keys[:, 0].copy()), pa.array(keys[:, 1].copy()), pa.array([len(x) for x in norms], pa.int32()),  # noqa: B023
-                     pa.array(sims), pa.array(pieces, pa.list_(pa.int32())), pa.ListArray.from_arrays(pa.array(np.cumsum(counts, dtype=np.int32)), pa.array(marks))],
-                    names=["doc_id", "line", "key", "more", "size", "sim", "pieces", "marks"])
-                for had in (ids, nos, norms):  # noqa: B023
-                    had.clear()
-                return out
-
             for doc_id, text in zip(batch.column(0).to_pylist(), batch.column(1), strict=True):
                 for no, line in enumerate(folded(text.as_py() or "").split("\n")):
-                    norm = " ".join(line.split())
+                    norm = line.strip()
                     if not norm:
                         continue
                     ids.append(doc_id)
@@ -188,153 +251,206 @@ def line_rows(docs: DataFrame, percent: int = EDIT_PERCENT) -> DataFrame:
                     norms.append(norm)
                     held += len(norm)
                     if held >= CHUNK_CHARS:
-                        yield made()
-                        held = 0
+                        yield made(ids, nos, norms)
+                        ids, nos, norms, held = [], [], [], 0
             if ids:
-                yield made()
+                yield made(ids, nos, norms)
 
-    return docs.mapInArrow(run, "doc_id long, line int, key long, more long, size int, sim long, pieces array<int>, marks array<int>")
-
-
-# The join by blocks of one SimHash: no longer part of line_groups, it missed most pairs that pass the edit test.
-def n_blocks(lines: int, flips: int) -> int:
-    """The fewest blocks whose join keys (the agreeing blocks) have more forms than there are lines: about one chance meeting a key."""
-    m = flips + 1
-    while m < 3 * flips and (m - flips) * (BITS // m) <= max(1, lines).bit_length():
-        m += 1
-    return m
-
-
-def block_masks(m: int, flips: int) -> list[int]:
-    """The bits of each choice of m - flips blocks."""
-    bounds = [i * BITS // m for i in range(m + 1)]
-    blocks = [((1 << bounds[i + 1]) - 1) ^ ((1 << bounds[i]) - 1) for i in range(m)]
-    masks = [sum(c) for c in combinations(blocks, m - flips)]
-    assert len(masks) == comb(m, flips)
-    return [x - (1 << 64) if x >> 63 else x for x in masks]
+    return docs.mapInArrow(run, "doc_id long, line int, key long, more long, size int, sim long, pieces array<long>, " + ", ".join(f"{c} long" for c in MARK_COLS))
 
 
 def line_texts(docs: DataFrame, wanted: DataFrame) -> DataFrame:
-    """wanted(node, doc_id, line) -> node, norm: the normalised lines, from the documents that hold them."""
+    """wanted(node, doc_id) -> node, norm: the normalised lines with the nodes' hashes, from the documents that hold them."""
     import pyarrow as pa
 
-    lines = wanted.groupBy("doc_id").agg(F.collect_list(F.struct("line", "node")).alias("lines"))
-    held = probable(docs, "doc_id", wanted.select("doc_id")).dropDuplicates(["doc_id"]).join(lines, "doc_id").select("lines", F.split("text", "\n").alias("all"))
-    rows = held.select(F.explode(F.transform("lines", lambda x: F.struct(x["node"].alias("node"), F.get("all", x["line"]).alias("raw")))).alias("l")).select("l.node", "l.raw")
+    lists = wanted.groupBy("doc_id").agg(F.collect_list("node").alias("nodes"))
+    held = probable(docs, "doc_id", wanted.select("doc_id")).join(lists, "doc_id").select("text", "nodes")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array([normalise(v.as_py() or "") for v in batch.column(1)], pa.string())], names=["node", "norm"])
+        from xxhash import xxh3_128_digest
+
+        def out(found: dict[int, str]) -> pa.RecordBatch:
+            return pa.RecordBatch.from_arrays([pa.array(found.keys(), pa.int64()), pa.array(found.values(), pa.string())], names=["node", "norm"])
 
-    return rows.mapInArrow(run, "node long, norm string")
+        for batch in batches:
+            found: dict[int, str] = {}
+            size = 0
+            for text, nodes in zip(batch.column(0), batch.column(1).to_pylist(), strict=True):
+                wanted = set(nodes)
+                for line in folded(text.as_py() or "").split("\n"):
+                    norm = line.strip()
+                    node = int.from_bytes(xxh3_128_digest(norm.encode("utf-8", "surrogatepass"))[:8], "little", signed=True) if norm else None
+                    if node in wanted:
+                        found[node] = norm
+                        size += len(norm)
+                if size > 1_000_000:
+                    yield out(found)
+                    found, size = {}, 0
+            yield out(found)
+
+    return held.mapInArrow(run, "node long, norm string").dropDuplicates(["node"])
 
 
 def similar(edges: DataFrame, texts: DataFrame, percent: int) -> DataFrame:
     """Edges (a, b) whose lines have 100 * (longer - edits) >= percent * longer, counted in characters."""
+    import pyarrow as pa
+
     left = texts.select(F.col("node").alias("a"), F.col("norm").alias("ta"))
     right = texts.select(F.col("node").alias("b"), F.col("norm").alias("tb"))
-    joined = edges.join(right, "b").join(left, "a").withColumn("most", F.expr(f"cast(floor({100 - percent} * greatest(length(ta), length(tb)) / 100) as int)"))
-    return joined.where(F.expr("abs(length(ta) - length(tb)) <= most and levenshtein(ta, tb, most) >= 0")).select("a", "b")
 
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            one, two = batch.column(2).to_pylist(), batch.column(3).to_pylist()
+            ok = within(one, two, [most_edits(max(len(x), len(y)), percent) for x, y in zip(one, two, strict=True)])
+            yield batch.select([0, 1]).filter(pa.array(ok))
 
-def least_size(percent: int) -> int:
-    """Words of the shortest line that can be similar to a different one: the longer of two needs enough words for one edit."""
-    if percent >= 100:
-        return 1 << 30
-    longer = -(-100 // (100 - percent))
-    return -(-percent * longer // 100)
+    return edges.join(right, "b").join(left, "a").select("a", "b", "ta", "tb").mapInArrow(run, "a long, b long")
 
 
 def length_bounds(percent: int) -> list[int]:
     """Where the classes of line length begin: far enough apart that similar lines are of one class or of two in a row."""
     out = [1]
-    while out[-1] < 1 << 20:
+    while out[-1] < 1 << 40:
         out.append(max(out[-1] + 1, -(-out[-1] * max(150, 10200 // percent) // 100)))
     return out
 
 
-def _with_keys(keyed: DataFrame, held: DataFrame) -> DataFrame:
-    """keyed(node, sim, size, keys) -> (block, node, sim, size) for each key that may be in held(block)."""
+def _keys_of(batch, percent: int):
+    """The join keys of a batch of classes, and the rows they belong to: pieces, and marks with the class of the length.
+
+    Lines whose lengths are too far apart cannot be similar: a key holds the class of the length, and a line that could
+    be similar to one of the next class has keys of that too.
+    """
     import numpy as np
+    import pyarrow.compute as pc
+
+    pieces, sketch = batch.column("pieces"), [batch.column(c) for c in MARK_COLS]
+    rows = np.repeat(np.arange(batch.num_rows), pc.fill_null(pc.list_value_length(pieces), 0).to_numpy(zero_copy_only=False))
+    keys = pieces.flatten().to_numpy()
+    has = np.flatnonzero(np.asarray(sketch[0].is_valid()))
+    if len(has):
+        raw = np.zeros((len(has), MARKS, 8), np.uint8)
+        packed = np.stack([pc.fill_null(c, 0).to_numpy()[has] for c in sketch], axis=1)
+        raw[:, :, :MARK_BYTES] = packed.view(np.uint8).reshape(len(has), MARKS, MARK_BYTES)
+        marked = raw.view(np.uint64)[:, :, 0]
+        bounds = np.array(length_bounds(percent))
+        size = batch.column("size").to_numpy()[has].astype(np.int64)
+        kind = np.searchsorted(bounds, size, "right") - 1
+        near = np.flatnonzero(100 * size >= percent * bounds[kind + 1])
+        which = np.concatenate([np.arange(len(has)), near])
+        kinds = np.concatenate([kind, kind[near] + 1]).astype(np.uint64)
+        mixed = _mix(_mix(marked[which] + (kinds[:, None] << np.uint64(40))) + np.arange(MARKS, dtype=np.uint64))
+        rows = np.concatenate([rows, np.repeat(has[which], MARKS)])
+        keys = np.concatenate([keys, _mix(mixed).view(np.int64).ravel()])
+    return keys, rows
+
+
+def repeated_keys(classes: DataFrame, n: int, percent: int) -> DataFrame:
+    """(block): the join keys that more than one of the ``n`` classes has.
+
+    Keys travel as sorted runs, one a batch and part of their range, with at most two copies of a key each: so a key
+    that many lines share is never many rows, and no key costs a row of its own.
+    """
     import pyarrow as pa
 
-    bits = fixed_filter(held.select("block"))
+    parts = max(1, -(-n * MARKS // TASK_KEYS))
+
+    def runs(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        import numpy as np
+
+        bounds = [(i << 64) // parts for i in range(1, parts)]
+        for batch in batches:
+            keys = np.sort(_keys_of(batch, percent)[0].view(np.uint64))
+            keys = keys[(np.arange(len(keys)) < 2) | (keys != np.roll(keys, 2))] if len(keys) > 2 else keys
+            at = [0, *np.searchsorted(keys, np.array(bounds, np.uint64)).tolist(), len(keys)]
+            yield pa.RecordBatch.from_arrays([pa.array(range(parts), pa.int32()), pa.array([keys[a:b].tobytes() for a, b in zip(at, at[1:], strict=False)], pa.binary())], names=["part", "run"])
+
+    def twice(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        import numpy as np
+
+        keys = np.frombuffer(b"".join(x for batch in batches for x in batch.column(1).to_pylist()), np.int64)
+        keys = np.sort(keys)
+        again = keys[1:][keys[1:] == keys[:-1]]
+        again = again[np.r_[True, again[1:] != again[:-1]]] if len(again) else again
+        for x in range(0, len(again), 100_000):
+            yield pa.RecordBatch.from_arrays([pa.array(again[x : x + 100_000])], names=["block"])
+
+    return classes.mapInArrow(runs, "part int, run binary").repartition(parts, "part").mapInArrow(twice, "block long")
+
+
+def _with_keys(classes: DataFrame, held: DataFrame, percent: int) -> DataFrame:
+    """(block, node) for each key of a class that may be in held(block)."""
+    import pyarrow as pa
+
+    bits = fixed_filter(held)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        import numpy as np
+
         for batch in batches:
-            flat = batch.column(3).flatten().to_numpy()
-            at = np.repeat(np.arange(batch.num_rows), batch.column(3).value_lengths().to_numpy())
-            hit = np.flatnonzero(may_hold(bits.value, flat))
-            rows = batch.select([0, 1, 2]).take(pa.array(at[hit]))
-            yield pa.RecordBatch.from_arrays([pa.array(flat[hit]), *rows.columns], names=["block", "node", "sim", "size"])
+            keys, at = _keys_of(batch, percent)
+            hit = np.flatnonzero(may_hold(bits.value, keys))
+            node = batch.column("node").to_numpy()
+            yield pa.RecordBatch.from_arrays([pa.array(keys[hit]), pa.array(node[at[hit]])], names=["block", "node"])
 
-    return keyed.mapInArrow(run, "block long, node long, sim long, size int")
+    return classes.mapInArrow(run, "block long, node long")
 
 
 def line_groups(docs: DataFrame, percent: int = EDIT_PERCENT) -> tuple[DataFrame, DataFrame]:
-    """The lines (doc_id, line, key, more, size) and, for classes that repeat or have links, (key, more, size, keeper).
+    """The lines (doc_id, line, key, more, size) and, for classes that repeat or have links, (key, more, size, component, keeper).
 
-    ``keeper`` is the first (doc_id, line) of the connected group.
+    ``keeper`` is the first document of the connected group.
     """
     rows = cut(line_rows(docs, percent))
     lines = rows.select("doc_id", "line", "key", "more", "size")
-    # a class is known by all three; among the few that have links, 64 bits tell nodes apart
-    classes = lines.groupBy("key", "more", "size").agg(F.min(F.struct("doc_id", "line")).alias("first"), F.count(F.lit(1)).alias("n"))
-    classes = cut(classes.withColumn("node", F.col("key")))
-    # lines whose lengths are too far apart cannot be similar: a key holds the class of the length, and a line that
-    # could be similar to one of the next class has keys of that too
-    bounds = length_bounds(percent)
-    kind = sum(((F.col("size") >= x).cast("int") for x in bounds[1:]), F.lit(0))
-    able = rows.where(F.size("pieces") + F.size("marks") > 0).select(F.col("key").alias("node"), "size", "sim", "pieces", "marks")
-    # dealt out, so that the counts of a task's keys fit its memory (and the class of a line is worked out once)
-    able = able.dropDuplicates(["node"]).withColumn("kind", kind)
-    spread = cut(able.withColumn("near_next", 100 * F.col("size") >= percent * F.get(F.array(*map(F.lit, bounds[1:])), F.col("kind"))))
-    of = lambda p: F.transform("marks", lambda v, i: F.xxhash64(i, v, p))
-    keys = F.concat(F.transform("pieces", lambda v: F.xxhash64(v)), of(F.col("kind")), F.when(F.col("near_next"), of(F.col("kind") + 1)).otherwise(F.array().cast("array<bigint>")))
-    keyed = spread.select("node", "sim", "size", keys.alias("keys"))
-    # most keys have one line: the counts alone find the others, and only rows with such a key move
-    held = cut(keyed.select(F.explode("keys").alias("block")).groupBy("block").agg(F.count(F.lit(1)).alias("lines")).where("lines > 1"))
-    release(docs.sparkSession)
-    shared = cut(_with_keys(keyed, held).join(held.hint("shuffle_hash"), "block"))
-    discard(spread)
-    release(docs.sparkSession)
-    side = F.struct("node", "sim", "size")
-    # the ends of a star: the earliest and the most frequent line of the block
-    known = shared.join(classes.select("node", "first", "n"), "node")
-    ends = known.groupBy("block").agg(F.min_by(side, F.struct("first", "node")).alias("lo"), F.max_by(side, F.struct("n", "node")).alias("hi"))
-
-    def close(p: str, q: str):
-        # lines of too different lengths cannot be similar
-        x, y = F.col(f"{p}.size"), F.col(f"{q}.size")
-        near = (F.least(x, y) < piece_limit(percent)) | (F.bit_count(F.col(f"{p}.sim").bitwiseXOR(F.col(f"{q}.sim"))) <= SIM_BITS)
-        return near & (100 * x >= percent * y) & (100 * y >= percent * x) & (F.col(f"{p}.node") != F.col(f"{q}.node"))
-
-    me = shared.join(ends, "block").select(side.alias("me"), F.explode(F.array("lo", "hi")).alias("end"))
-    pair = (F.least("me.node", "end.node").alias("a"), F.greatest("me.node", "end.node").alias("b"))
-    edges = cut(me.where(close("me", "end")).select(*pair).distinct())
-
-    def verified(edges: DataFrame) -> DataFrame:
-        nodes = edges.select(F.explode(F.array("a", "b")).alias("node")).distinct()
-        at = classes.join(nodes, "node", "left_semi").select("node", F.col("first")["doc_id"].alias("doc_id"), F.col("first")["line"].alias("line"))
-        return similar(edges, cut(line_texts(docs, at)), percent)
-
-    links = cut(verified(edges))
+    # a class is known by all three; among the few that have links, 64 bits tell nodes apart. The sketches of a class
+    # are all the same: with numbers only, sums are made in hash tables, before and after the shuffle
+    alike = [F.max(c).alias(c) for c in ("sim", *MARK_COLS)]
+    classes = cut(rows.groupBy("key", "more", "size").agg(F.min("doc_id").alias("doc_id"), F.count(F.lit(1)).alias("n"), *alike).withColumnRenamed("key", "node"))
+    short = rows.where("pieces is not null").select(F.col("key").alias("node"), "pieces").dropDuplicates(["node"])
+    sketched = classes.select("node", "size", *MARK_COLS)
+    able = sketched.where(F.col("size") >= piece_limit(percent)).withColumn("pieces", F.lit(None).cast("array<long>"))
+    able = able.unionByName(sketched.where(F.col("size") < piece_limit(percent)).join(short, "node"))
+    held = cut(repeated_keys(able, classes.count(), percent))
+    # only rows whose key meets another move; those that the filter lets through by chance are alone in their block
+    shared = cut(_with_keys(able, held, percent))
+    # the ends of a star
+    ends = shared.groupBy("block").agg(F.min("node").alias("lo"), F.max("node").alias("hi"), F.count(F.lit(1)).alias("lines")).where("lo < hi")
+    stars = shared.join(ends, "block").select("node", F.explode(F.array("lo", "hi")).alias("end")).where("node <> end")
+    met = stars.select(F.least("node", "end").alias("a"), F.greatest("node", "end").alias("b")).distinct()
+    # lines of too different lengths cannot be similar; SimHashes of similar long lines are near each other
+    one = classes.select(F.col("node").alias("a"), F.col("size").alias("x"), F.col("sim").alias("s"))
+    two = classes.select(F.col("node").alias("b"), F.col("size").alias("y"), F.col("sim").alias("t"))
+    x, y = F.col("x"), F.col("y")
+    near = (F.least(x, y) < piece_limit(percent)) | (F.bit_count(F.col("s").bitwiseXOR(F.col("t"))) <= SIM_BITS)
+    edges = cut(met.join(one, "a").join(two, "b").where(near & (100 * x >= percent * y) & (100 * y >= percent * x)).select("a", "b"))
+
+    def nodes(edges: DataFrame) -> DataFrame:
+        return classes.join(edges.select(F.explode(F.array("a", "b")).alias("node")).distinct(), "node", "left_semi").select("node", "doc_id")
+
+    texts = cut(line_texts(docs, nodes(edges)))
+    links = cut(similar(edges, texts, percent))
     comp = cut(components(links))
     # blocks of three or more that still hold several groups: the pairs across them
-    inside = shared.where("lines > 2").join(comp.withColumnRenamed("node", "__n"), F.col("node") == F.col("__n"), "left").select("block", side.alias("me"), F.coalesce("component", "node").alias("component"))
-    groups = inside.groupBy("block", "component").agg(F.count(F.lit(1)).alias("k"))
-    host = groups.groupBy("block").agg(F.count(F.lit(1)).alias("parts"), F.max_by("component", F.struct("k", "component")).alias("host")).where("parts > 1").select("block", "host")
-    open_ = cut(inside.join(host, "block"))
-    strays = open_.where("component <> host").select("block", F.col("me").alias("end"), F.col("component").alias("c1"))
-    others = open_.select("block", "me", F.col("component").alias("c2"), "host")
-    across = strays.join(others, "block").where((F.col("c1") != F.col("c2")) & ((F.col("c2") == F.col("host")) | (F.col("end.node") < F.col("me.node"))) & close("me", "end"))
-    more = cut(across.select(*pair).distinct().join(edges, ["a", "b"], "left_anti"))
+    inside = shared.join(ends.where("lines > 2").select("block"), "block").join(comp, "node", "left").join(classes.select("node", "sim", "size"), "node")
+    inside = inside.select("block", "node", F.coalesce("component", "node").alias("component"), "sim", "size")
+    limit = piece_limit(percent)
+
+    def may(one, two):
+        import numpy as np
+
+        x, y = one["size"].astype(np.int64), two["size"].astype(np.int64)
+        near = (np.minimum(x, y) < limit) | (np.bitwise_count((one["sim"] ^ two["sim"]).view(np.uint64)) <= SIM_BITS)
+        return near & (100 * x >= percent * y) & (100 * y >= percent * x)
+
+    more = cut(pairs_across(inside, ["sim", "size"], may).join(edges, ["a", "b"], "left_anti"))
     if more.limit(1).count():
-        comp = cut(components(links.unionByName(verified(more))))
-    grouped = classes.join(comp.withColumnRenamed("node", "__n"), F.col("node") == F.col("__n"), "left").where("n > 1 or component is not null")
-    grouped = grouped.select("key", "more", "size", "first", F.coalesce("component", "node").alias("component"))
-    keeper = grouped.groupBy("component").agg(F.min("first").alias("keeper"))
-    return lines, grouped.join(keeper, "component").select("key", "more", "size", "keeper")
+        new = nodes(more).join(texts.select("node"), "node", "left_anti")
+        comp = cut(components(links.unionByName(similar(more, cut(texts.unionByName(line_texts(docs, new))), percent))))
+    grouped = classes.join(comp, "node", "left").where("n > 1 or component is not null")
+    grouped = grouped.select(F.col("node").alias("key"), "more", "size", "doc_id", F.coalesce("component", "node").alias("component"))
+    keeper = grouped.groupBy("component").agg(F.min("doc_id").alias("keeper"))
+    return lines, grouped.drop("doc_id").join(keeper, "component")
 
 
 def dedup_lines(docs: DataFrame, id_col: str = "doc_id", text: str = "text", percent: int = EDIT_PERCENT) -> DataFrame:
@@ -344,12 +460,16 @@ def dedup_lines(docs: DataFrame, id_col: str = "doc_id", text: str = "text", per
     ``percent`` edit similarity over characters and share a key of the candidate search (see the README for how many do); of
     each connected group the occurrence of least (id, line number) stays. Lines without letters or digits always
     stay. A text that loses all its lines becomes empty; null stays null with 0 lines. Rows that share an id count
-    as one document. Ids must be integers. Columns named n_lines or n_removed are replaced.
+    as one document; rows without an id stay as they are. Ids must be integers. Columns named n_lines or n_removed
+    are replaced.
     """
-    plain = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text).alias("text"))
-    lines, keepers = line_groups(plain, percent)
-    gone = lines.join(keepers.hint("shuffle_hash"), ["key", "more", "size"]).where((F.col("doc_id") != F.col("keeper")["doc_id"]) | (F.col("line") != F.col("keeper")["line"]))
-    gone = gone.groupBy("doc_id").agg(F.collect_set("line").alias("__gone")).withColumnRenamed("doc_id", "__id")
+    plain = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text).alias("text")).where("doc_id is not null")
+    lines, groups = line_groups(plain, percent)
+    held = lines.join(groups.hint("shuffle_hash"), ["key", "more", "size"]).select("doc_id", "line", "component", (F.col("doc_id") == F.col("keeper")).alias("first"))
+    # in the first document of a group all its lines but the first go, in the others all
+    gone = held.groupBy("doc_id", "component", "first").agg(F.collect_set("line").alias("at"))
+    gone = gone.withColumn("at", F.when(F.col("first"), F.array_except("at", F.array(F.array_min("at")))).otherwise(F.col("at"))).where(F.size("at") > 0)
+    gone = gone.groupBy("doc_id").agg(F.flatten(F.collect_list("at")).alias("__gone")).withColumnRenamed("doc_id", "__id")
     keep = [c for c in docs.columns if c not in ("n_lines", "n_removed")]
     # hashed, not sorted: only the short lists are held, the texts stream by
     out = docs.select(*keep).join(gone.hint("shuffle_hash"), F.col(id_col) == F.col("__id"), "left")

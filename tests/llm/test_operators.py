@@ -10,7 +10,9 @@ from conftest import same_rows
 from pyspark.sql import functions as F
 
 from centroid_engine.llm import components, decontaminate, html_text, line_dedup, mixing, near_dup, oracle, pii, quality_rules, quotes, suffix_dedup, url_filter
+from centroid_engine.llm.across import pairs_across
 from centroid_engine.llm.common import PUNCT, SPACE, ascii_lower, probable, with_words
+from centroid_engine.llm.edits import _one, within
 from centroid_engine.llm.queries import QUERIES
 
 DOCS = "doc_id bigint, text string, lang string, source string, n_chars bigint"
@@ -327,11 +329,8 @@ def _next(row, i, x, b):
     return new
 
 
-def line_removals(texts, flips=3, percent=90):
-    """By all pairs of distinct lines."""
-    import numpy as np
-    import xxhash
-
+def line_removals(texts, percent=90):
+    """By all pairs of distinct lines, by edit similarity alone."""
     lines = {}
     for d, t in texts:
         for n, x in enumerate((t or "").split("\n")):
@@ -339,14 +338,11 @@ def line_removals(texts, flips=3, percent=90):
             if norm:
                 lines.setdefault(norm, []).append((d, n))
     norms = sorted(lines)
-    sims = []
-    for x in norms:
-        h = np.array([xxhash.xxh3_64_intdigest(w) for w in set(x.split())], np.uint64)
-        sims.append(int(line_dedup.simhashes(h, np.array([0]))[0]) & (1 << 64) - 1)
+    pairs = [(i, j) for i, j in itertools.combinations(range(len(norms)), 2) if 100 * min(len(norms[i]), len(norms[j])) >= percent * max(len(norms[i]), len(norms[j]))]
+    most = [(100 - percent) * max(len(norms[i]), len(norms[j])) // 100 for i, j in pairs]
     g = Groups(range(len(norms)))
-    for i, j in itertools.combinations(range(len(norms)), 2):
-        a, b = norms[i].split(), norms[j].split()
-        if bin(sims[i] ^ sims[j]).count("1") <= flips and edits(a, b) <= (100 - percent) * max(len(a), len(b)) // 100:
+    for (i, j), ok in zip(pairs, within([norms[i] for i, _ in pairs], [norms[j] for _, j in pairs], most), strict=True):
+        if ok:
             g.join(i, j)
     first = {}
     for i, x in enumerate(norms):
@@ -376,18 +372,49 @@ def test_line_dedup(spark):
     assert line_dedup.dedup_lines(df.unionByName(df)).count() == 2 * len(texts)
 
 
-def test_all_choices_of_blocks_find_the_same(spark):
-    for m in range(4, 9):
-        masks = line_dedup.block_masks(m, 3)
-        rng = random.Random(m)
-        for _ in range(200):
-            a = rng.getrandbits(64)
-            b = a
-            for bit in rng.sample(range(64), 3):
-                b ^= 1 << bit
-            assert any((a & x) == (b & x) for x in (v & (1 << 64) - 1 for v in masks))
-    assert line_dedup.least_size(90) == 9 and line_dedup.least_size(80) == 4
-    assert line_dedup.n_blocks(10, 3) == 4 and line_dedup.n_blocks(10**9, 3) > 5
+def test_edits_within():
+    rng = random.Random(3)
+    pairs = []
+    for _ in range(800):
+        x = "".join(rng.choice("abcd"[: rng.choice([1, 2, 4])]) for _ in range(rng.choice([0, 1, 2, 5, 12, 40, 90, 200])))
+        y = list(x)
+        for _ in range(rng.randrange(len(x) // 5 + 2)):
+            at = rng.randrange(len(y) + 1)
+            y[at : at + rng.randrange(2)] = rng.choice(["", "a", "d", "\u0436"])
+        pairs.append((x, "".join(y), rng.randrange(len(x) // 4 + 2)))
+    one, two, most = map(list, zip(*pairs, strict=True))
+    want = [edits(a, b) <= m for a, b, m in pairs]
+    assert within(one, two, most).tolist() == want and 100 < sum(want) < 700
+    assert [_one(*sorted((a, b), key=len, reverse=True), min(m, max(len(a), len(b)))) for a, b, m in pairs if abs(len(a) - len(b)) <= m] == [w for w, (a, b, m) in zip(want, pairs, strict=True) if abs(len(a) - len(b)) <= m]
+    assert within([], [], []).tolist() == []
+
+
+def test_pairs_across(spark):
+    rng = random.Random(4)
+    rows = [(b, 1000 * b + i, 1000 * b + rng.randrange(1, 1 + i % 5 + 1), rng.randrange(100), [i, b]) for b, k in enumerate([1, 2, 3, 40, 90]) for i in range(k)]
+    want = {(x[1], y[1]) for x, y in itertools.combinations(rows, 2) if x[0] == y[0] and x[2] != y[2] and abs(x[3] - y[3]) < 20 and (x[4][0] + y[4][0]) % 3}
+    members = spark.createDataFrame(rows, "block long, node long, component long, v int, w array<long>")
+    may = lambda one, two: (abs(one["v"].astype(int) - two["v"]) < 20) & ((one["w"] + two["w"])[:, 0] % 3 > 0)
+    for chunk in (7, 50, 2000):
+        assert sorted(map(tuple, pairs_across(members, ["v", "w"], may, chunk, 32).collect())) == sorted(want), chunk
+    assert pairs_across(members.limit(0), ["v", "w"], may).count() == 0
+
+
+def test_lines_of_the_table(spark, sf):
+    """Against all pairs of lines by edit similarity."""
+    texts = [(r["doc_id"], r["text"]) for r in spark.read.parquet(f"{sf}/documents.parquet").select("doc_id", "text").collect()]
+    want = line_removals(texts)
+    got = {r["doc_id"]: r for r in line_dedup.dedup_lines(spark.read.parquet(f"{sf}/documents.parquet")).collect()}
+    assert sum(map(len, want.values())) > 50
+    for i, t in texts:
+        assert got[i]["text"] == "\n".join(x for n, x in enumerate(t.split("\n")) if n not in want.get(i, ())), i
+
+
+def test_repeated_ids_with_different_texts(spark):
+    line = "the committee approved international agreements yesterday evening"
+    rows = [(1, "alpha beta"), (1, line), (2, line.replace("agree", "aggre")), (None, line), (None, None)]
+    got = line_dedup.dedup_lines(spark.createDataFrame(rows, "doc_id long, text string")).collect()
+    assert sorted((r["doc_id"] or 0, r["n_removed"]) for r in got) == [(0, 0), (0, 0), (1, 0), (1, 0), (2, 1)]
 
 
 def test_one_word_of_twenty(spark):
