@@ -15,7 +15,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .across import pairs_across
-from .common import by_value, cut, fixed_filter, may_hold, probable
+from .common import by_value, cut, discard, fixed_filter, may_hold
 from .components import components
 from .edits import within
 
@@ -260,35 +260,40 @@ def line_rows(docs: DataFrame, percent: int = EDIT_PERCENT) -> DataFrame:
 
 
 def line_texts(docs: DataFrame, wanted: DataFrame) -> DataFrame:
-    """wanted(node, doc_id) -> node, norm: the normalised lines with the nodes' hashes, from the documents that hold them."""
+    """wanted(node, doc_id) -> node, norm: the normalised lines with the nodes' hashes, from the documents that hold them.
+
+    One scan, which leaves out most other lines by a filter of a fixed size; texts of documents do not move.
+    """
     import pyarrow as pa
 
-    lists = wanted.groupBy("doc_id").agg(F.collect_list("node").alias("nodes"))
-    held = probable(docs, "doc_id", wanted.select("doc_id")).join(lists, "doc_id").select("text", "nodes")
+    bits = fixed_filter(wanted.select(F.col("node").bitwiseXOR(F.col("doc_id"))))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        import numpy as np
         from xxhash import xxh3_128_digest
 
-        def out(found: dict[int, str]) -> pa.RecordBatch:
-            return pa.RecordBatch.from_arrays([pa.array(found.keys(), pa.int64()), pa.array(found.values(), pa.string())], names=["node", "norm"])
-
         for batch in batches:
-            found: dict[int, str] = {}
+            norms: list[str] = []
+            ids: list[int] = []
             size = 0
-            for text, nodes in zip(batch.column(0), batch.column(1).to_pylist(), strict=True):
-                wanted = set(nodes)
-                for line in folded(text.as_py() or "").split("\n"):
-                    norm = line.strip()
-                    node = int.from_bytes(xxh3_128_digest(norm.encode("utf-8", "surrogatepass"))[:8], "little", signed=True) if norm else None
-                    if node in wanted:
-                        found[node] = norm
-                        size += len(norm)
-                if size > 1_000_000:
-                    yield out(found)
-                    found, size = {}, 0
-            yield out(found)
 
-    return held.mapInArrow(run, "node long, norm string").dropDuplicates(["node"])
+            def out() -> pa.RecordBatch:
+                nodes = np.frombuffer(b"".join([xxh3_128_digest(x.encode("utf-8", "surrogatepass"))[:8] for x in norms]), np.int64)  # noqa: B023
+                at = pa.array(np.flatnonzero(may_hold(bits.value, nodes ^ np.array(ids, np.int64))))  # noqa: B023
+                return pa.RecordBatch.from_arrays([pa.array(nodes).take(at), pa.array(norms, pa.string()).take(at)], names=["node", "norm"])  # noqa: B023
+
+            for doc_id, text in zip(batch.column(0).to_pylist(), batch.column(1), strict=True):
+                found = [x for line in folded(text.as_py() or "").split("\n") if (x := line.strip())]
+                norms += found
+                ids += [doc_id] * len(found)
+                size += sum(map(len, found))
+                if size > CHUNK_CHARS:
+                    yield out()
+                    norms, ids, size = [], [], 0
+            if norms:
+                yield out()
+
+    return docs.mapInArrow(run, "node long, norm string").join(wanted.select("node"), "node", "left_semi").dropDuplicates(["node"])
 
 
 def similar(edges: DataFrame, texts: DataFrame, percent: int) -> DataFrame:
@@ -402,15 +407,16 @@ def line_groups(docs: DataFrame, percent: int = EDIT_PERCENT) -> tuple[DataFrame
     ``keeper`` is the first document of the connected group.
     """
     rows = cut(line_rows(docs, percent))
-    lines = rows.select("doc_id", "line", "key", "more", "size")
     # a class is known by all three; among the few that have links, 64 bits tell nodes apart. The sketches of a class
     # are all the same: with numbers only, sums are made in hash tables, before and after the shuffle
     alike = [F.max(c).alias(c) for c in ("sim", *MARK_COLS)]
-    classes = cut(rows.groupBy("key", "more", "size").agg(F.min("doc_id").alias("doc_id"), F.count(F.lit(1)).alias("n"), *alike).withColumnRenamed("key", "node"))
+    sketched = cut(rows.groupBy("key", "more", "size").agg(F.min("doc_id").alias("doc_id"), F.count(F.lit(1)).alias("n"), *alike).withColumnRenamed("key", "node"))
+    classes = sketched.drop(*MARK_COLS)
     short = rows.where("pieces is not null").select(F.col("key").alias("node"), "pieces").dropDuplicates(["node"])
-    sketched = classes.select("node", "size", *MARK_COLS)
-    able = sketched.where(F.col("size") >= piece_limit(percent)).withColumn("pieces", F.lit(None).cast("array<long>"))
-    able = able.unionByName(sketched.where(F.col("size") < piece_limit(percent)).join(short, "node"))
+    pieced = cut(sketched.where(F.col("size") < piece_limit(percent)).select("node", "size", *MARK_COLS).join(short, "node"))
+    able = sketched.where(F.col("size") >= piece_limit(percent)).select("node", "size", *MARK_COLS, F.lit(None).cast("array<long>").alias("pieces")).unionByName(pieced)
+    lines = cut(rows.select("doc_id", "line", "key", "more", "size"))
+    discard(rows)
     held = cut(repeated_keys(able, classes.count(), percent))
     # only rows whose key meets another move; those that the filter lets through by chance are alone in their block
     shared = cut(_with_keys(able, held, percent))

@@ -17,7 +17,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import Window as Over
 from pyspark.sql import functions as F
 
-from .common import by_value, cut, discard, release
+from .common import by_value, cut, discard
 from .near_dup import MULTIPLIER, SEED, _mixed
 
 by_value(__name__)
@@ -176,23 +176,19 @@ def repeated_spans(docs: DataFrame, window: int = WINDOW_BYTES, k: int = RANK_BY
 
     tkey tells apart texts that share an id.
     """
-    spark = docs.sparkSession
     of = Over.partitionBy("rank")
     shared = _ranked(docs, window, k).withColumn("lo", F.min("doc").over(of)).withColumn("hi", F.max("doc").over(of)).where("lo < hi")
     shared = cut(shared.select("doc", "rank"))
-    release(spark)
     lists = shared.groupBy("doc").agg(F.collect_list("rank").alias("ranks"))
     runs = _stretch_rows(docs.join(lists, "doc").select("doc", "tkey", "text", "ranks"), window, k)
     # one sort by rank and string: where the strings of a rank differ, its stretches are looked into
     marked = runs.withColumn("lo", F.min("doc").over(Over.partitionBy("rank", "string"))).withColumn("several", F.min("string").over(of) != F.max("string").over(of))
     marked = cut(marked.where("doc > lo or several").select(F.when(F.col("doc") == F.col("lo"), F.col("rank")).alias("rank"), "doc", "tkey", "p1", "p2"))
     discard(shared)
-    release(spark)
     parts = marked.where("rank is not null").groupBy("doc", "tkey").agg(F.collect_list(F.struct("rank", "p1", "p2")).alias("parts"))
     held = docs.join(parts, ["doc", "tkey"]).dropDuplicates(["doc", "tkey"]).select("doc", "tkey", "text", "parts")
     first = F.min("doc").over(Over.partitionBy("rank", "string"))
     windows = cut(_window_rows(held, window).withColumn("lo", first).where("doc > lo").select("doc", "tkey", F.col("at").alias("p1"), F.col("at").alias("p2")))
-    release(spark)
     return marked.where("rank is null").select("doc", "tkey", "p1", "p2").unionByName(windows)
 
 
