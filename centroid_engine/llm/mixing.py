@@ -13,7 +13,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
-from .common import SPACE
+from .common import SPACE, cut
 
 WEIGHTS = (3, 1, 2)
 BUDGET_PERCENT = 150
@@ -21,6 +21,8 @@ MAX_EPOCHS = 2
 ROWS_PER_RANGE = 512
 MAX_RANGES = 1 << 16
 SEED = 20240229
+#: Hash-random keys are numbers below this prime.
+PRIME = 2147483647
 
 
 def n_ranges(rows: int) -> int:
@@ -51,6 +53,14 @@ def targets(sizes: DataFrame, weights=WEIGHTS, percent: int = BUDGET_PERCENT, ep
     return s.select("source", "source_size", F.when(F.col("__first").isNull(), F.col("__cap")).otherwise(F.least(share, F.col("__cap"))).alias("target"))
 
 
+def order_key(id_: Column, seed: int = SEED) -> Column:
+    """A hash-random number below PRIME, by integer arithmetic that any engine can repeat; an id that is no integer is hashed first, null counts as 0."""
+    mixed = F.pmod(F.pmod(F.coalesce(id_.cast("long"), F.lit(0)), F.lit(PRIME)) * 48271 + seed, F.lit(PRIME))
+    for by in (16807, 69621):
+        mixed = F.pmod((mixed.bitwiseXOR(F.shiftright(mixed, 15))) * by + seed, F.lit(PRIME))
+    return mixed
+
+
 def word_count(text: Column) -> Column:
     return F.regexp_count(F.coalesce(text, F.lit("")), F.lit(f"[^{SPACE}]+")).cast("long")
 
@@ -65,10 +75,12 @@ def mix(docs: DataFrame, id_col: str = "doc_id", text: str = "text", source: str
     without words has target 0. Repeated rows (same id, same text) share a hash and are ordered next to each
     other, each counted. Empty table: empty result. Extra columns are ignored.
     """
-    d = docs.select(F.col(id_col).alias("doc_id"), F.col(source).alias("source"), word_count(F.col(text)).alias("size"),
-                    F.xxhash64(F.col(id_col), F.lit(seed)).alias("__key"))
-    ranges = n_ranges(docs.count())
-    d = d.withColumn("__range", F.shiftrightunsigned(F.col("__key"), 64 - int(math.log2(ranges))) if ranges > 1 else F.lit(0).cast("long"))
+    whole_number = docs.schema[id_col].dataType.typeName() in ("byte", "short", "integer", "long")
+    key = order_key(F.col(id_col) if whole_number else F.xxhash64(id_col), seed)
+    # texts are read once; what follows needs four numbers of each
+    d = cut(docs.select(F.col(id_col).alias("doc_id"), F.col(source).alias("source"), word_count(F.col(text)).alias("size"), key.alias("__key")))
+    ranges = n_ranges(d.count())
+    d = d.withColumn("__range", F.expr(f"__key div {-(-PRIME // ranges)}"))
     sums = d.groupBy("source", "__range").agg(F.sum("size").alias("__sum"))
     per_source = targets(sums.groupBy("source").agg(F.sum("__sum").alias("source_size")), weights, percent, epochs)
     within = W.partitionBy("source").orderBy("__range").rowsBetween(W.unboundedPreceding, -1)
