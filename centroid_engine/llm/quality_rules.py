@@ -75,15 +75,18 @@ def host_verdicts(measured: DataFrame, host: str, limit: float = HOST_FAILURE_LI
     return hosts.crossJoin(F.broadcast(prior)).select("host", "n_docs", "n_failed", rate.alias("shrunk_rate"), (rate <= limit).alias("host_kept"))  # one row of prior
 
 
-def judge(docs: DataFrame, text: str = "text", host: str = "source", limit: float = HOST_FAILURE_LIMIT) -> DataFrame:
+def judge(docs: DataFrame, text: str = "text", host: str = "source", limit: float = HOST_FAILURE_LIMIT, carry: list[str] | None = None) -> DataFrame:
     """``docs`` with the measures, ``shrunk_rate`` and ``kept`` (false for a failed rule or a refused host).
 
     An empty table gives an empty result. The measures are written once to the shared folder and read for
-    both the host counts and the join, with all columns of ``docs``; columns of ``docs`` that carry the name of
-    a measure are replaced.
+    both the host counts and the join, with the columns ``carry`` of ``docs`` and the host (None: all columns, so
+    also the texts); columns of ``docs`` that carry the name of a measure are replaced.
     """
     own = ["n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "base_failed", "shrunk_rate", "host_kept", "kept"]
-    measured = cut(measures(docs.select(*[c for c in docs.columns if c not in own]), text))
+    measured = measures(docs.select(*[c for c in docs.columns if c not in own]), text)
+    if carry is not None:
+        measured = measured.select(*dict.fromkeys([*carry, host]), *[c for c in own if c in measured.columns])
+    measured = cut(measured)
     hosts = host_verdicts(measured, host, limit).select(F.col("host").alias("__host"), "shrunk_rate", "host_kept")
     joined = measured.join(hosts, F.col(host).eqNullSafe(F.col("__host")), "left")
     return joined.withColumn("kept", ~F.col("base_failed") & F.coalesce(F.col("host_kept"), F.lit(True))).drop("__host", "host_kept")
