@@ -588,7 +588,7 @@ def test_sql_twins(spark, sf, duck, name):
 
 
 def test_mixing_targets_by_sql(spark, sf, duck):
-    want = {r[0]: (r[1], r[2]) for r in duck.sql(oracle.OP9).fetchall()}
+    want = {r[0]: (r[1], r[2]) for r in duck.sql(oracle.MIX_TARGETS).fetchall()}
     for r in mixing.mix(spark.read.parquet(f"{sf}/documents.parquet")).select("source", "source_size", "target").distinct().collect():
         assert r["source_size"] == want[r["source"]][0] and r["target"] == pytest.approx(want[r["source"]][1])
 
