@@ -29,9 +29,13 @@ def unique_lines(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame
 
 
 def near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """One document, the one of least id, of each group of near duplicates."""
-    kept = near_dup.near_duplicates(docs, words=STAGE_SHINGLE).where("kept").select("doc_id").distinct()
-    return docs.join(kept, "doc_id", "left_semi").dropDuplicates(["doc_id"])
+    """One document, the one of least id, of each group of near duplicates.
+
+    Different texts that share this id all stay, as do documents without an id.
+    """
+    kept = near_dup.near_duplicates(docs, words=STAGE_SHINGLE).where("kept and doc_id is not null").select("doc_id").distinct()
+    found = docs.join(kept, "doc_id", "left_semi").withColumn("__key", F.xxhash64("text")).dropDuplicates(["doc_id", "__key"]).drop("__key")
+    return found.unionByName(docs.where("doc_id is null"))
 
 
 def decontaminated(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
