@@ -32,7 +32,7 @@ def pairs_across(members: DataFrame, payload: list[str], may: Callable, chunk: i
     mine = F.pmod(F.xxhash64("node"), chunks).cast("int")
     other = F.explode(F.sequence(F.lit(0), chunks - 1))
     # a packed group holds about a chunk of rows, whatever the number of its blocks
-    total = cut(open_.withColumn("chunks", chunks).withColumn("mine", mine))
+    total = cut(open_.withColumn("mine", mine).withColumn("chunks", chunks))
     n = total.count()
     packs = max(1, n // chunk)
     squares = total.select("*", other.alias("other"))

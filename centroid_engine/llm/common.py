@@ -137,14 +137,15 @@ def doubled_hashes(df: DataFrame, words: str, width: int, out: str) -> DataFrame
     return df.withColumnRenamed(have, out).drop(*[m for m in made if m != have])
 
 
-def discard(df: DataFrame) -> None:
-    """Delete the table of a ``cut`` that nothing will read again."""
-    spark = df.sparkSession
-    jvm = spark.sparkContext._jvm
-    for name in df.inputFiles()[:1]:
-        path = jvm.org.apache.hadoop.fs.Path(name).getParent()
-        if "/cut-" in path.toString():
-            path.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(path, True)
+def discard(*tables: DataFrame) -> None:
+    """Delete the tables of ``cut`` that nothing will read again."""
+    for df in tables:
+        spark = df.sparkSession
+        jvm = spark.sparkContext._jvm
+        for name in df.inputFiles()[:1]:
+            path = jvm.org.apache.hadoop.fs.Path(name).getParent()
+            if "/cut-" in path.toString():
+                path.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(path, True)
 
 
 by_value(__name__)

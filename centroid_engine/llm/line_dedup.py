@@ -411,15 +411,16 @@ def line_groups(docs: DataFrame, percent: int = EDIT_PERCENT) -> tuple[DataFrame
     # are all the same: with numbers only, sums are made in hash tables, before and after the shuffle
     alike = [F.max(c).alias(c) for c in ("sim", *MARK_COLS)]
     sketched = cut(rows.groupBy("key", "more", "size").agg(F.min("doc_id").alias("doc_id"), F.count(F.lit(1)).alias("n"), *alike).withColumnRenamed("key", "node"))
-    classes = sketched.drop(*MARK_COLS)
     short = rows.where("pieces is not null").select(F.col("key").alias("node"), "pieces").dropDuplicates(["node"])
     pieced = cut(sketched.where(F.col("size") < piece_limit(percent)).select("node", "size", *MARK_COLS).join(short, "node"))
     able = sketched.where(F.col("size") >= piece_limit(percent)).select("node", "size", *MARK_COLS, F.lit(None).cast("array<long>").alias("pieces")).unionByName(pieced)
     lines = cut(rows.select("doc_id", "line", "key", "more", "size"))
     discard(rows)
-    held = cut(repeated_keys(able, classes.count(), percent))
+    held = cut(repeated_keys(able, sketched.count(), percent))
     # only rows whose key meets another move; those that the filter lets through by chance are alone in their block
     shared = cut(_with_keys(able, held, percent))
+    classes = cut(sketched.drop(*MARK_COLS))
+    discard(held, pieced, sketched)
     # the ends of a star
     ends = shared.groupBy("block").agg(F.min("node").alias("lo"), F.max("node").alias("hi"), F.count(F.lit(1)).alias("lines")).where("lo < hi")
     stars = shared.join(ends, "block").select("node", F.explode(F.array("lo", "hi")).alias("end")).where("node <> end")
@@ -450,13 +451,17 @@ def line_groups(docs: DataFrame, percent: int = EDIT_PERCENT) -> tuple[DataFrame
         return near & (100 * x >= percent * y) & (100 * y >= percent * x)
 
     more = cut(pairs_across(inside, ["sim", "size"], may).join(edges, ["a", "b"], "left_anti"))
+    discard(shared)
     if more.limit(1).count():
         new = nodes(more).join(texts.select("node"), "node", "left_anti")
         comp = cut(components(links.unionByName(similar(more, cut(texts.unionByName(line_texts(docs, new))), percent))))
+    discard(texts, edges, more)
     grouped = classes.join(comp, "node", "left").where("n > 1 or component is not null")
     grouped = grouped.select(F.col("node").alias("key"), "more", "size", "doc_id", F.coalesce("component", "node").alias("component"))
     keeper = grouped.groupBy("component").agg(F.min("doc_id").alias("keeper"))
-    return lines, grouped.drop("doc_id").join(keeper, "component")
+    groups = cut(grouped.drop("doc_id").join(keeper, "component"))
+    discard(classes, links)
+    return lines, groups
 
 
 def dedup_lines(docs: DataFrame, id_col: str = "doc_id", text: str = "text", percent: int = EDIT_PERCENT) -> DataFrame:
