@@ -254,6 +254,37 @@ def test_pages_equal_their_articles(spark, sf):
 LONG = "word " * 60
 
 
+def scores(pages, change):
+    """F1 of the blocks, and the share of pages without a wrong one, where ``change`` has been made to the html; the truth is the article's blocks."""
+    tree = html_text.grow(html_text.LABELLED)
+    hit = wrong = missed = whole = 0
+    for page in pages:
+        truth = [b.main and not b.aside for b in html_text.blocks(page)]
+        got = [html_text.is_main(tree, row) for row in html_text.block_features(html_text.blocks(change(page)))]
+        hit += sum(g and t for g, t in zip(got, truth, strict=True))
+        wrong += sum(g and not t for g, t in zip(got, truth, strict=True))
+        missed += sum(t and not g for g, t in zip(got, truth, strict=True))
+        whole += got == truth
+    return 2 * hit / (2 * hit + wrong + missed), whole / len(pages)
+
+
+def test_tree_on_held_out_pages(spark):
+    """The labelled blocks come from the smallest table; these pages are of the next, less those."""
+    seen = {r[0] for r in spark.read.parquet("/root/testdata/sf0.001/pages.parquet").select("html").collect()}
+    pages = [r[0] for r in spark.read.parquet("/root/testdata/sf0.01/pages.parquet").select("html").collect() if r[0] and r[0] not in seen]
+    renamed = lambda h: h.replace("<article>", "<div>").replace("</article>", "</div>")
+    bare = lambda h: re.sub(r"<(/?)(?:nav|footer)>", r"<\1div>", renamed(h)).replace('<div class="ad">', "<div>")
+    got = [scores(pages, change) for change in (str, renamed, bare)]
+    print(got)
+    assert got[0][0] > 0.999 and got[0][1] > 0.99 and min(f for f, _ in got) > 0.96
+
+
+def test_headers_and_names_inside_articles():
+    page = '<nav><a href="/">x</a></nav><article><header><h1>The title of this long piece</h1></header><p class="related-work">' + "some words of the piece " * 9 + '</p><div class="comments"><p>' + "what a reader says about it " * 9 + "</p></div></article>"
+    text = html_text.main_text(page, html_text.grow(html_text.LABELLED))
+    assert text.split("\n")[0] == "The title of this long piece" and "some words" in text and "reader" not in text
+
+
 def test_blocks():
     tree = html_text.grow(html_text.LABELLED)
     text = lambda page: html_text.main_text(page, tree)
