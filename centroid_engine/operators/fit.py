@@ -12,7 +12,7 @@ from pyspark.sql import functions as F
 from centroid_engine.operators import init as inits
 from centroid_engine.operators import update as up
 from centroid_engine.operators.assign import assign
-from centroid_engine.operators.points import Centroids, coord_names
+from centroid_engine.operators.points import Centroids, as_wide, coord_names
 
 INITS = {"first": inits.init_first, "random": inits.init_random, "density": inits.init_density, "slabs": inits.init_density_slabs, "diagonal": inits.init_diagonal, "parallel": inits.init_parallel}
 
@@ -106,13 +106,19 @@ def kmeans_fit(pts: DataFrame, k: int, variant: str = "combine", merge: str = "w
 
     ``init``: a name of INITS or given centroids. ``x``: logical mappers of the explicit partials and the unweighted merge.
     iterations counts all passes, the one that confirms that nothing changed too. Each pass reads the points again from
-    ``pts``: persist them first where they fit. ``checkpoint``: a folder that each pass saves its model to, for a restart
-    from the last pass.
+    ``pts``: persist them first where they fit. ``checkpoint``: a folder that each pass saves its model to; a fit that
+    finds models there goes on after the last whole one. Packed points (id, v) are clustered by their elements.
     """
+    pts = as_wide(pts)
+    saved = last_saved(pts.sparkSession, checkpoint) if checkpoint else None
+    if saved:
+        init, done_before, model = saved[1].centroids, saved[0], saved[1]
+        if model.converged or done_before >= max_iter:
+            return model
     cen = inits.init_given(init) if not isinstance(init, str) else INITS[init](pts, k, **({"seed": seed} if init in ("random", "parallel") else {}))
     result = KMeansResult(cen, (0,) * len(cen))
     before = None
-    for step in range(1, max_iter + 1):
+    for step in range(1 + (saved[0] if saved else 0), max_iter + 1):
         began = time.perf_counter()
         rows = one_pass(pts, cen, variant, merge, x, kernel, wide)
         new, sizes = resolve_empty(cen, rows, on_empty, pts)
@@ -126,14 +132,29 @@ def kmeans_fit(pts: DataFrame, k: int, variant: str = "combine", merge: str = "w
         result.history.append({"iter": step, "sse": sse, "shift": shift(cen, new), "moved": moved, "seconds": time.perf_counter() - began, "shuffle_rows": sent})
         done = has_converged(cen, new, stop, tol, moved)
         cen, result.centroids, result.sizes, result.iterations = new, new, sizes, step
+        result.converged = done
         if checkpoint:
             save_model(pts.sparkSession, result, f"{checkpoint}/pass={step}")
         if done:
-            result.converged = True
             break
     return result
 
 
+def last_saved(spark: SparkSession, folder: str) -> tuple[int, KMeansResult] | None:
+    """The number and the model of the last pass whose files are whole, or None."""
+    jvm = spark.sparkContext._jvm
+    root = jvm.org.apache.hadoop.fs.Path(folder)
+    fs = root.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration())
+    if not fs.exists(root):
+        return None
+    names = [s.getPath().getName() for s in fs.listStatus(root)]
+    passes = sorted((int(n[5:]) for n in names if n.startswith("pass=") and n[5:].isdigit()), reverse=True)
+    for step in passes:
+        if fs.exists(jvm.org.apache.hadoop.fs.Path(f"{folder}/pass={step}/_SUCCESS")):
+            return step, load_model(spark, f"{folder}/pass={step}")[0]
+    return None
+
+
 def fixed_passes(pts: DataFrame, cen: Centroids, passes: int, **how) -> KMeansResult:
     """Exactly ``passes`` passes from given centroids."""
     sizes: tuple[int, ...] = (0,) * len(cen)

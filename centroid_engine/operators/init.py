@@ -95,15 +95,21 @@ def init_density(pts: DataFrame, k: int, g: int = 8) -> Centroids:
     return _enough(tuple(tuple(float(r[d + 1 + i]) / r[d] for i in range(d)) for r in spread_cells(rows, d, k)), k)
 
 
-def init_density_slabs(pts: DataFrame, k: int, exact: bool = True, steps: int = 10000) -> Centroids:
+#: Objects that the exact slabs rank in one task, at most.
+EXACT_ROWS = 5_000_000
+
+
+def init_density_slabs(pts: DataFrame, k: int, exact: bool = False, steps: int = 10000) -> Centroids:
     """Means of k slabs of equal count along the sum of the range-scaled coordinates.
 
-    ``exact`` ranks all objects (one global order: for small sets); otherwise slab bounds are approximate
-    percentiles, two passes at any size.
+    Slab bounds are approximate percentiles, two passes at any size. ``exact`` ranks all objects in one global order
+    and refuses more than EXACT_ROWS of them.
     """
     xs = coord_names(pts)
     p = slab_projection(pts, steps)
     if exact:
+        if (n := pts.count()) > EXACT_ROWS:
+            raise ValueError(f"exact slabs would rank {n} objects in one task; leave exact out")
         slabs = p.withColumn("slab", F.ntile(k).over(W.orderBy("proj", "id")))
     else:
         cuts = p.agg(F.percentile_approx("proj", [j / k for j in range(1, k)], 10000)).first()[0] if k > 1 else []
@@ -135,10 +141,10 @@ def canopies(rows, t1: float, t2: float):
     return out
 
 
-def init_canopy(pts: DataFrame, k: int, t1: float, t2: float, per_mille: int = 100, mappers: int = 8) -> Centroids:
-    """Local canopies of a hash sample by mapper, canopies over their centres, the k with most members of all objects.
+def init_canopy(pts: DataFrame, k: int, t1: float, t2: float, per_mille: int = 1000, mappers: int = 8) -> Centroids:
+    """Local canopies by mapper, canopies over their centres, the k with most members of all objects.
 
-    t1 > t2. The sample is every object whose mixed id falls under ``per_mille`` thousandths. Fewer than k canopies
+    t1 > t2. ``per_mille`` below 1000 looks for centres only among the objects whose mixed id falls under so many thousandths. Fewer than k canopies
     are filled up from the density slabs.
     """
     if not t1 > t2 > 0:
@@ -146,7 +152,7 @@ def init_canopy(pts: DataFrame, k: int, t1: float, t2: float, per_mille: int = 1
     from centroid_engine.operators.assign import assign
 
     xs = coord_names(pts)
-    sample = pts.where(mix(F.col("id"), 7) % 1000 < per_mille).withColumn("m", F.pmod("id", F.lit(mappers)))
+    sample = (pts if per_mille >= 1000 else pts.where(mix(F.col("id"), 7) % 1000 < per_mille)).withColumn("m", F.pmod("id", F.lit(mappers)))
     sample = sample.select("m", "id", *xs).repartition(mappers, "m").sortWithinPartitions("m", "id")
 
     def run(batches: Iterator) -> Iterator:

@@ -102,6 +102,12 @@ def shuffle_rows(assigned: DataFrame, variant: str, x: int) -> int:
     return assigned.count() if variant == "shuffle" else up.by_mapper(assigned, x).select("mapper_id", "cid").distinct().count()
 
 
+def shuffle_bytes(assigned: DataFrame, variant: str, x: int) -> int:
+    """Bytes that one pass sends between the phases, as rows of eight-byte fields: a cluster and its coordinates, or a cluster, a count and its sums."""
+    fields = len(coord_names(assigned)) + (1 if variant == "shuffle" else 2)
+    return 8 * fields * shuffle_rows(assigned, variant, x)
+
+
 def mapper_skew(assigned: DataFrame, x: int) -> dict:
     """Largest and median rows of a mapper: the reduce phase waits for the largest."""
     rows = up.by_mapper(assigned, x).groupBy("mapper_id").agg(F.count(F.lit(1)).alias("n"))

@@ -115,6 +115,14 @@ def unpack(pts: DataFrame, d: int) -> DataFrame:
     return pts.select(*[c for c in pts.columns if c != "v"], *[F.get("v", F.lit(i)).alias(f"x{i}") for i in range(d)])
 
 
+def as_wide(pts: DataFrame) -> DataFrame:
+    """Packed points with a column for each coordinate; others as they are. The width is that of the first vector (one row is read)."""
+    if "v" not in pts.columns:
+        return pts
+    first = pts.select(F.size("v").alias("d")).limit(1).collect()
+    return unpack(pts, first[0]["d"] if first else 0)
+
+
 def melt_points(pts: DataFrame) -> DataFrame:
     """id, dim, x: one row for each coordinate of a packed or wide point set."""
     packed = pts if "v" in pts.columns else pack(pts)

@@ -180,6 +180,14 @@ def w_shuffle_rows(spark, sf):
     return spark.createDataFrame(rows, "variant string, x int, rows bigint")
 
 
+@query("w_shuffle_bytes", sql=f"WITH {A} SELECT 'shuffle' AS variant, x::INTEGER AS x, (SELECT 24 * count(*) FROM a) AS bytes FROM (VALUES (1), (2), (4), (20)) v(x) UNION ALL "
+       + " UNION ALL ".join(f"SELECT 'combine', {x}::INTEGER, 32 * count(*) FROM (SELECT DISTINCT id % {x}, cid FROM a)" for x in (1, 2, 4, 20)))
+def w_shuffle_bytes(spark, sf):
+    near = assigned(spark, sf)
+    rows = [(v, x, metrics.shuffle_bytes(near, v, x)) for v in ("shuffle", "combine") for x in (1, 2, 4, 20)]
+    return spark.createDataFrame(rows, "variant string, x int, bytes bigint")
+
+
 @query("w_mapper_skew", sql=f"WITH {A} SELECT 'even' AS rule, (id % 4)::INTEGER AS mapper_id, count(*) AS rows FROM a GROUP BY ALL UNION ALL "
        "SELECT 'price' AS rule, (CASE WHEN x0 >= 250 THEN 1 ELSE 0 END)::INTEGER, count(*) FROM a GROUP BY ALL")
 def w_mapper_skew(spark, sf):
@@ -219,7 +227,7 @@ SLABS = (f"b AS (SELECT min(x0) AS l0, max(x0) AS h0, min(x1) AS l1, max(x1) AS
 
 @query("w_init_slabs", sql=f"WITH {P2}, {SLABS} SELECT (slab - 1)::INTEGER AS cid, sum(x0)::BIGINT::DOUBLE / count(*) AS c0, sum(x1)::BIGINT::DOUBLE / count(*) AS c1 FROM sl GROUP BY slab")
 def w_init_slabs(spark, sf):
-    return _centroid_df(spark, init.init_density_slabs(orders2d(spark, sf), 4))
+    return _centroid_df(spark, init.init_density_slabs(orders2d(spark, sf), 4, exact=True))
 
 
 @query("w_init_slabs_approx")

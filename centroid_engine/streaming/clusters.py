@@ -84,7 +84,10 @@ def once_each(events: DataFrame, delay: str = "2 hours") -> DataFrame:
 
 
 class MiniBatchKMeans:
-    """Decayed sums by cluster, one update per batch; a batch that runs again starts from the state before it, so it counts once."""
+    """Decayed sums by cluster, one update per batch; a batch that runs again starts from the state before it, so it counts once.
+
+    Only the last batch can run again, so the states of the last two batches are all that is held.
+    """
 
     def __init__(self, cen: Centroids, decay: float = 1.0):
         self.decay = decay
@@ -108,6 +111,8 @@ class MiniBatchKMeans:
             new_state.append((n, *s))
             new_cen.append(tuple(v / n for v in s) if n > 0 else c)
         self.states[batch_id], self.models[batch_id] = new_state, tuple(new_cen)
+        for old in sorted(self.models)[:-2]:
+            del self.states[old], self.models[old]
 
 
 def cluster_changes(scored: DataFrame) -> DataFrame:
