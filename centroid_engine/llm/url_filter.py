@@ -15,8 +15,6 @@ from .common import ascii_lower, cut
 
 #: Labelled URLs that the trees are fitted on, at most: the ones with the smallest hashes.
 FIT_ROWS = 50_000
-#: Suffixes of hosts with a rate of their own, at most, the most frequent in the fitted rows first.
-SUFFIXES = 200
 ROUNDS, DEPTH, BINS, RATE, RIDGE, MIN_LEAF = 12, 3, 16, 0.3, 1.0, 20
 BLOCK_SCORE = 0.5
 ADDRESS = r"(?s)^.*?://([^/?#]*)([^?#]*)"
@@ -87,9 +85,11 @@ class Boosted:
     suffixes: dict = field(default_factory=dict)
     suffix_base: float = 0.0
 
-    def suffix_rate(self, host: Column) -> Column:
-        pairs = F.create_map(*[F.lit(x) for kv in sorted(self.suffixes.items()) for x in kv]) if self.suffixes else None
-        return F.lit(self.suffix_base) if pairs is None else F.coalesce(F.element_at(pairs, host_suffix(host)), F.lit(self.suffix_base))
+    def with_suffix_rate(self, df: DataFrame) -> DataFrame:
+        """Adds ``suffix_rate`` for the column host. The table joined has at most a row for each fitted URL (FIT_ROWS), so it is broadcast."""
+        table = df.sparkSession.createDataFrame(sorted(self.suffixes.items()), "__sfx string, __rate double")
+        out = df.withColumn("__s", host_suffix(F.col("host"))).join(F.broadcast(table), F.col("__s") == F.col("__sfx"), "left")
+        return out.withColumn("suffix_rate", F.coalesce("__rate", F.lit(self.suffix_base))).drop("__s", "__sfx", "__rate")
 
     def margin(self, values: dict[str, Column]) -> Column:
         def walk(node) -> Column:
@@ -121,10 +121,10 @@ def fit(labelled: DataFrame, url: str = "url", label: str = "blocked", rounds: i
         return Boosted([], -20.0 if not n or not s else 20.0)
     rate = s / n
     model = Boosted([], math.log(rate / (1 - rate)), suffix_base=rate)
-    top = rows.groupBy(host_suffix(F.col("host")).alias("sfx")).agg(F.count("y").alias("n"), F.sum("y").alias("s")).orderBy(F.desc("n"), "sfx").limit(SUFFIXES)
+    top = rows.groupBy(host_suffix(F.col("host")).alias("sfx")).agg(F.count("y").alias("n"), F.sum("y").alias("s"))
     model.suffixes = {r["sfx"]: (r["s"] + 10 * rate) / (r["n"] + 10) for r in top.collect() if r["sfx"]}
     model.names = [c for c in rows.columns if c not in ("y", "host")] + ["suffix_rate"]
-    rows = cut(rows.withColumn("suffix_rate", model.suffix_rate(F.col("host"))).drop("host"))
+    rows = cut(model.with_suffix_rate(rows).drop("host"))
     probs = [i / BINS for i in range(1, BINS)]
     cuts = {c: sorted(set(q)) for c, q in zip(model.names, rows.select(*[F.percentile_approx(c, probs, 1000) for c in model.names]).first(), strict=True)}
     values = {c: F.col(c) for c in model.names}
@@ -198,13 +198,15 @@ def judge(pages: DataFrame, rules: list[Rule], model: Boosted, url: str = "url")
     """``pages`` with host, path, rule, score, verdict: the rule's verdict where one fits, else the model's.
 
     Null, empty and malformed urls have empty host and path and are judged by the model. Columns of those names
-    are replaced. Rows are never joined or moved.
+    are replaced. Rows never move: what joins them is broadcast.
     """
     host, path = split_url(F.col(url))
     keep = [c for c in pages.columns if c not in ("host", "path", "rule", "score", "verdict")]
     df = pages.select(*keep, host.alias("host"), path.alias("path"))
     values = features(F.col(url), F.col("host"), F.col("path"))
-    df = df.select("*", F.struct(*[v.alias(k) for k, v in values.items()], model.suffix_rate(F.col("host")).alias("suffix_rate")).alias("__f"))
+    df = model.with_suffix_rate(df.drop("suffix_rate") if "suffix_rate" not in keep else df.withColumnRenamed("suffix_rate", "__mine"))
+    df = df.select("*", F.struct(*[v.alias(k) for k, v in values.items()], F.col("suffix_rate")).alias("__f")).drop("suffix_rate")
+    df = df.withColumnRenamed("__mine", "suffix_rate")
     df = df.withColumn("score", F.round(model.score({c: F.col("__f")[c] for c in model.names}), 6)).withColumn("__rule", matched_rule(F.col("host"), F.col("path"), rules))
     learned = F.when(F.col("score") >= BLOCK_SCORE, "block").otherwise("allow")
     return df.select(*keep, "host", "path", F.col("__rule")["name"].alias("rule"), "score", F.coalesce(F.col("__rule")["verdict"], learned).alias("verdict"))
