@@ -196,7 +196,7 @@ def test_collisions_draw_again(spark):
 
 
 def test_shortest_matches_pass_the_hint(spark):
-    shortest = {"email": "a@b.cd", "secret": "sk-" + "a" * 20, "credential": "token=abcde1", "iban": "DE1 2".replace(" ", "") + "ABCDEFGH", "card": "1234 1234 1234 1", "ipv4": "8.8.8.8", "ssn": "123-45-6789", "phone": "12 34 56", "name_m": "Sr X", "name_f": "Ms X"}
+    shortest = {"email": "a@b.cd", "secret": "sk-" + "a" * 20, "credential": "token=abcde1", "iban": "DE1 2".replace(" ", "") + "ABCDEFGH", "card": "1234 1234 1234 1", "ipv4": "8.8.8.8", "ssn": "123-45-6789", "phone": "12 34 567", "name_m": "Sr X", "name_f": "Ms X"}
     assert set(shortest) == set(pii.PATTERNS)
     rows = spark.createDataFrame([(k, f"at {v} it") for k, v in shortest.items()], "k string, t string")
     for k, p in pii.PATTERNS.items():
@@ -206,6 +206,37 @@ def test_shortest_matches_pass_the_hint(spark):
     assert new != "8.8.8.8" and out[1].startswith(new + " and ")
 
 
+def test_numbers_that_are_no_entities(spark):
+    clean = ["on 2024-01-15 and 12.05.2023 and 12-10-14, 2024-01-15 10:30", "999.999.999.999 or 256.1.1.1", "9783161484100 in 1999 2000 2001", "1999 2000 2001 2002", "4111 1111 1111 1112", "7 10 12 14"]
+    found = ["01 23 45 67 89", "(555) 123-4567", "1-800-555-1234", "030 1234 5678", "4111111111111111", "255.1.0.9"]
+    got = [(r["text"], r["n_entities"]) for r in pii.pseudonymise(frame(spark, clean + found), "k").orderBy("doc_id").collect()]
+    assert got[: len(clean)] == [(t, 0) for t in clean]
+    for t, (new, n) in zip(found, got[len(clean) :], strict=True):
+        assert n == 1 and new != t and (t[0].isdigit() and "." in t or re.sub(r"\d", "0", new) == re.sub(r"\d", "0", t)), (t, new)
+
+
+def mod97(iban):
+    iban = iban.replace(" ", "")
+    return int("".join(str(int(c, 36)) for c in iban[4:] + iban[:4])) % 97
+
+
+def test_ibans_keep_their_check(spark):
+    texts = ["DE89 3704 0044 0532 0130 00", "GB82WEST12345698765432", "GB83WEST12345698765432"]
+    got = [r["text"] for r in pii.pseudonymise(frame(spark, texts), "k").orderBy("doc_id").collect()]
+    assert [mod97(t) == 1 for t in got] == [True, True, False] and got[0][:2] == "DE" and len(set(got) | set(texts)) == 6
+    assert all(re.sub("[0-9]", "0", re.sub("[A-Z]", "A", a)) == re.sub("[0-9]", "0", re.sub("[A-Z]", "A", b)) for a, b in zip(got, texts, strict=True))
+
+
+def test_people_are_the_same_under_any_title(spark):
+    texts = ["Mr John Smith, Mr. John Smith, Mister John Smith; Mr Smith and Mrs. Smith; Mrs John Smith", "Mr. John Smith"]
+    texts += [f"Mr {a}{b} Smith" for a in "ABCDEFGHIJKLMNOPQRSTUVWXYZ" for b in ["a" * n for n in range(1, 26)]]  # more than there are given names in two parts
+    got = [r["text"] for r in pii.pseudonymise(frame(spark, texts), "k").orderBy("doc_id").collect()]
+    a, b, c, d, e, f = re.fullmatch(r"Mr (\S+ \S+), Mr\. (\S+ \S+), Mister (\S+ \S+); Mr (\S+) and Mrs\. (\S+); Mrs (\S+ \S+)", got[0]).groups()
+    assert a == b == c == got[1].removeprefix("Mr. ") and d == e == a.split()[1] == f.split()[1] and f != a and "Smith" not in " ".join(got)
+    people = [t.removeprefix("Mr ") for t in got[2:]]
+    assert len(set(people)) == len(people) == 650 and {t.split()[1] for t in people} == {d} and a not in people
+
+
 # --- op4 ----------------------------------------------------------------------------------------------------------
 CHAT = "conv_id bigint, turn bigint, role string, text string"
 
