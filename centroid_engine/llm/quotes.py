@@ -10,6 +10,7 @@ import re
 from collections.abc import Iterator
 
 from pyspark.sql import DataFrame
+from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
 from .common import by_value, cut
@@ -78,17 +79,30 @@ def parsed(messages: DataFrame) -> DataFrame:
     return messages.mapInArrow(run, schema)
 
 
+def positions(rows: DataFrame) -> DataFrame:
+    """rows(no, conv_id, root_turn, turn, role, body) -> (no, position): 1, 2, ... within each conversation, in the order of all
+    columns after ``no``, then ``no``. Rows are dealt by ranges of that order and counted by range, so a long
+    conversation takes as many tasks as it has ranges."""
+    order = ["conv_id", "root_turn", "turn", "role", "body", "no"]
+    ranged = cut(rows.repartitionByRange(*order).withColumn("piece", F.spark_partition_id()))
+    sizes = ranged.groupBy("conv_id", "piece").count()
+    before = sizes.select("conv_id", "piece", (F.sum("count").over(W.partitionBy("conv_id").orderBy("piece")) - F.col("count")).alias("before"))
+    inside = ranged.withColumn("inside", F.row_number().over(W.partitionBy("conv_id", "piece").orderBy(*order[1:])))
+    return inside.join(before, ["conv_id", "piece"]).select("no", (F.col("before") + F.col("inside")).alias("position"))
+
+
 def link_quotes(messages: DataFrame, conv: str = "conv_id", turn: str = "turn", role: str = "role", text: str = "text") -> DataFrame:
-    """One row per row of ``messages``: conv_id, turn, role, text, n_quotes, n_linked, parent_turn, root_turn, depth, source_conv, source_turn, formatted.
+    """One row per row of ``messages``: conv_id, turn, role, text, n_quotes, n_linked, parent_turn, root_turn, depth, source_conv, source_turn, position, formatted.
 
     ``text`` is without quotes. A quoted passage comes from the first earlier turn of its conversation that says it
     (whole, or else by its paragraphs and lines), or else, in the same way, from the first such turn of any other
     conversation (source_conv, source_turn). parent_turn is the latest turn that the message's outermost quotes come from; depth and root_turn
-    follow parents to the start of the thread. Sorted by conv_id, root_turn, turn, a reply stands after what it
-    answers. Rows with a null id or turn, empty and null texts keep their row and have no links; repeated (conv_id,
-    turn) share their links. Other columns are ignored.
+    follow parents to the start of the thread. ``position`` counts the messages of a conversation from 1 in reply order:
+    thread by thread as they start, in a thread by turn, so a reply stands after what it answers; a conversation is
+    built by joining ``formatted`` in that order. Rows with a null id or turn have no links and no position; empty and
+    null texts keep their row; repeated (conv_id, turn) share their links and take positions one after another. Other columns are ignored.
     """
-    m = cut(parsed(messages.select(F.col(conv).cast("long").alias("conv_id"), F.col(turn).cast("long").alias("turn"), F.col(role).cast("string").alias("role"), F.col(text).alias("text"))))
+    m = cut(parsed(messages.select(F.col(conv).cast("long").alias("conv_id"), F.col(turn).cast("long").alias("turn"), F.col(role).cast("string").alias("role"), F.col(text).alias("text"))).withColumn("no", F.monotonically_increasing_id()))
     said = m.where("conv_id is not null and turn is not null").select("conv_id", "turn", F.explode("offers").alias("hash"))
     first = said.groupBy("conv_id", "hash").agg(F.min("turn").alias("at"))
     asked = m.where("conv_id is not null and turn is not null").select("conv_id", "turn", F.posexplode("quotes").alias("no", "q"))
@@ -116,9 +130,11 @@ def link_quotes(messages: DataFrame, conv: str = "conv_id", turn: str = "turn",
         if not up.join(far, ["conv_id", "jump"], "left_semi").limit(1).count():
             break
         up = cut(up.join(far, ["conv_id", "jump"], "left").select("conv_id", "turn", F.coalesce("jump2", "jump").alias("jump"), (F.col("hops") + F.coalesce("hops2", F.lit(0))).alias("hops")))
-    out = m.select("conv_id", "turn", "role", "own").join(links, ["conv_id", "turn"], "left").join(up, ["conv_id", "turn"], "left")
+    keys = m.where("conv_id is not null and turn is not null").select("no", "conv_id", "turn", "role", F.xxhash64("own").alias("body"))
+    place = positions(keys.join(up, ["conv_id", "turn"], "left").select("no", "conv_id", F.coalesce("jump", "turn").alias("root_turn"), "turn", "role", "body"))
+    out = m.select("no", "conv_id", "turn", "role", "own").join(links, ["conv_id", "turn"], "left").join(up, ["conv_id", "turn"], "left").join(place, "no", "left")
     return out.select(
         "conv_id", "turn", "role", F.col("own").alias("text"), F.coalesce("n_quotes", F.lit(0)).cast("long").alias("n_quotes"), F.coalesce("n_linked", F.lit(0)).cast("long").alias("n_linked"),
         "parent_turn", F.coalesce("jump", "turn").alias("root_turn"), F.coalesce("hops", F.lit(0)).cast("long").alias("depth"),
-        F.col("src")["conv_id"].alias("source_conv"), F.col("src")["turn"].alias("source_turn"),
+        F.col("src")["conv_id"].alias("source_conv"), F.col("src")["turn"].alias("source_turn"), F.col("position").cast("long").alias("position"),
         F.concat(F.lit("<|"), F.coalesce("role", F.lit("user")), F.lit("|>\n"), F.col("own"), F.lit("\n")).alias("formatted"))

@@ -265,6 +265,19 @@ def test_parts_of_other_conversations(spark):
     assert got[1, 0] == (1, 6, 0)  # the own conversation is the first that says it
 
 
+def test_positions(spark):
+    rows = [(1, 0, "u", "alpha"), (1, 1, "u", "beta"), (1, 2, "u", "> alpha\ngamma"), (1, 3, "u", "> beta\ndelta"), (1, 4, "u", "> gamma\nomega"), (1, None, "u", "x"), (None, 0, "u", "y"), (2, 7, "u", "z"), (2, 7, "u", "z"), (2, 7, "u", "a")]
+    got = quotes.link_quotes(spark.createDataFrame(rows, CHAT)).collect()
+    one = [r["text"] for r in sorted((r for r in got if r["conv_id"] == 1 and r["turn"] is not None), key=lambda r: r["position"])]
+    assert one == ["alpha", "gamma", "omega", "beta", "delta"] and sorted(r["position"] for r in got if r["conv_id"] == 2) == [1, 2, 3]
+    assert all(r["position"] is None for r in got if r["conv_id"] is None or r["turn"] is None)
+    long = spark.range(5000).selectExpr("id as no", "id % 3 * (id % 7 > 3)::int as conv_id", "id * 7919 % 101 as root_turn", "id as turn", "'u' as role", "id as body")
+    place = {r["no"]: r["position"] for r in quotes.positions(long).collect()}
+    for c in range(3):
+        rows = sorted((r for r in long.collect() if r["conv_id"] == c), key=lambda r: (r["root_turn"], r["turn"]))
+        assert [place[r["no"]] for r in rows] == list(range(1, len(rows) + 1)) and rows
+
+
 def test_long_thread(spark):
     rows = [(7, i, "u", f"say {i}" if not i else f"> say {i - 1}\nsay {i}") for i in range(40)]
     got = quotes.link_quotes(spark.createDataFrame(rows, CHAT)).collect()
