@@ -210,3 +210,16 @@ def judge(pages: DataFrame, rules: list[Rule], model: Boosted, url: str = "url")
     df = df.withColumn("score", F.round(model.score({c: F.col("__f")[c] for c in model.names}), 6)).withColumn("__rule", matched_rule(F.col("host"), F.col("path"), rules))
     learned = F.when(F.col("score") >= BLOCK_SCORE, "block").otherwise("allow")
     return df.select(*keep, "host", "path", F.col("__rule")["name"].alias("rule"), "score", F.coalesce(F.col("__rule")["verdict"], learned).alias("verdict"))
+
+def held_out(labelled: DataFrame, url: str = "url", label: str = "blocked", folds: int = 5, **settings) -> dict[str, float]:
+    """Fit on all URLs but those of one hash fold, judge that fold without rules: rows, share to block, precision, recall.
+
+    All copies of a URL are in one fold. Rows without url or label do not count; a ratio of nothing is nan.
+    """
+    rows = cut(labelled.where(F.col(url).isNotNull() & F.col(label).isNotNull()).select(url, label, (F.pmod(F.xxhash64(F.col(url), F.lit("fold")), F.lit(folds)) == 0).alias("held")))
+    model = fit(rows.where("not held").drop("held"), url, label, **settings)
+    got, real = F.col("verdict") == "block", F.col(label) == 1
+    judged = judge(rows.where("held").drop("held"), [], model, url)
+    n, bad, blocked, right = judged.agg(F.count(F.lit(1)), F.count_if(real), F.count_if(got), F.count_if(got & real)).head()
+    nan = float("nan")
+    return {"rows": n, "to_block": bad / n if n else nan, "precision": right / blocked if blocked else nan, "recall": right / bad if bad else nan}

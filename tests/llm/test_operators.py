@@ -102,6 +102,13 @@ def test_urls(spark):
     assert url_filter.fit(labelled.limit(0)).trees == [] and url_filter.judge(pages.limit(0), URL_RULES, model).count() == 0
 
 
+def test_held_out_urls(spark):
+    rows = [(f"http://{'spam' if i % 3 == 0 else 'news'}{i * 7919 % 1000}.example.com/{'x' * (i % 3 == 0) * 30}{i}", int(i % 3 == 0)) for i in range(600)] + [(None, 1), ("http://a.b/", None)]
+    got = url_filter.held_out(spark.createDataFrame(rows, "url string, blocked int"), rounds=2)
+    assert got["precision"] > 0.95 and got["recall"] > 0.95 and 60 < got["rows"] < 180 and 0.2 < got["to_block"] < 0.5
+    assert url_filter.held_out(spark.createDataFrame([], "url string, blocked int"), rounds=1)["rows"] == 0
+
+
 # --- op2 ----------------------------------------------------------------------------------------------------------
 def shingles(text, k):
     w = (text or "").encode().lower().split()
