@@ -548,6 +548,39 @@ def test_lines_with_typos(spark):
     assert got == [0, 1, 0, 1, 1, 0, 0]
 
 
+def letters(n, seed):
+    rng = random.Random(seed)
+    return ["".join(rng.choices("abcdefghijklmnopqrstuvwxyz", k=rng.randrange(3, 9))) for _ in range(n)]
+
+
+def test_lines_that_meet_by_chance(spark, monkeypatch):
+    # the same words in other orders around one phrase: equal lengths, near SimHashes, the shared runs in other places
+    words, offered, similar = letters(40, 31), [], line_dedup.similar
+    texts = []
+    for i in range(60):
+        order = random.Random(i).sample(words, len(words))
+        at = random.Random(1000 + i).randrange(len(words))
+        texts.append(" ".join([*order[:at], "the committee approved international agreements", *order[at:]]))
+
+    def counted(edges, held, percent):
+        offered.append(edges.count())
+        return similar(edges, held, percent)
+
+    monkeypatch.setattr(line_dedup, "similar", counted)
+    assert line_dedup.dedup_lines(frame(spark, texts)).agg(F.sum("n_removed")).first()[0] == 0
+    assert sum(offered) < 60 * 59 / 2 / 3
+
+
+def test_lines_shifted_to_the_limit(spark):
+    # all edits before or behind what is shared, so that its place differs by as much as may be
+    base = [" ".join(letters(60, 50 + i))[:200].strip().ljust(200, "x") for i in range(12)]
+    base = [x[:10] + "q" + x[11:20] + "q" + x[21:] for x in base]  # no space where a shifted line begins
+    other = " ".join(letters(20, 99))
+    shifted = [*[other[:22].replace(" ", "y") + x for x in base[:4]], *[x[10:] + other[:10].replace(" ", "z") for x in base[4:8]], *[x[20:] for x in base[8:]]]
+    out = line_dedup.dedup_lines(frame(spark, base + shifted))
+    assert {r["doc_id"] - len(base) for r in out.where("n_removed = 1").collect()} == set(range(len(base)))
+
+
 def test_lines_beyond_ascii(spark):
     texts = ["ÜBER «Straße» – 12\u00a0Привет…", "über \"strasse\" - 7 ПРИВЕТ", "ΑΘΗΝΑ’S", "αθηνα's", "ab", "AB!"]
     got = [r["n_removed"] for r in line_dedup.dedup_lines(frame(spark, texts)).orderBy("doc_id").collect()]
