@@ -51,3 +51,19 @@ def test_slabs_and_bytes(spark, sf, monkeypatch):
         init.init_density_slabs(pts, 4, exact=True)
     near = pts.selectExpr("*", "cast(id % 2 as int) as cid")
     assert metrics.shuffle_bytes(near, "shuffle", 4) == 24 * pts.count() and metrics.shuffle_bytes(near, "combine", 4) <= 32 * 8
+
+
+def test_exact_slabs_by_counts(spark, sf, monkeypatch):
+    from centroid_engine.plans import QUERIES
+    from centroid_engine.sources.tables import orders2d
+
+    pts = orders2d(spark, sf)
+    for k in (2, 4, 7):
+        assert init.init_exact_slabs(pts, k, buckets=16) == init.init_density_slabs(pts, k, exact=True)
+    want = [tuple(r) for r in QUERIES["w_init_slabs"](spark, sf).collect()]
+    monkeypatch.setattr(init, "EXACT_ROWS", 10)
+    assert [tuple(r) for r in QUERIES["w_init_slabs"](spark, sf).collect()] == want
+    # one id twice at the end of a slab; all objects in one place
+    few = spark.createDataFrame([(1, 0, 0), (2, 5, 5), (2, 5, 5), (3, 9, 9)], "id long, x0 long, x1 long")
+    assert init.init_exact_slabs(few, 2) == ((2.5, 2.5), (7.0, 7.0))
+    assert init.init_exact_slabs(spark.range(7).selectExpr("id", "5 as x0", "id - id as x1"), 3) == ((5.0, 0.0),) * 3
