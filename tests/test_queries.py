@@ -22,3 +22,8 @@ def test_entry_and_registry(spark):
     assert entry.entry(spark).count() == 4
     assert set(QUERIES) <= set(entry.queries())
     assert set(entry.oracle_sql()) <= set(entry.queries())
+
+
+@pytest.mark.parametrize("name", ["join_cross_distance_matrix", "w_breakeven_model", "w_combine_region", "w_cost_grid", "w_eq8_region", "w_speedup", "w_table1", "win_speedup"])
+def test_reads_a_table(spark, sf, name):
+    assert any("orders.parquet" in f for f in QUERIES[name](spark, sf).inputFiles())
