@@ -5,12 +5,13 @@ import itertools
 import random
 import re
 
+import numpy as np
 import pytest
 from conftest import same_rows
 from pyspark.sql import functions as F
 
 from centroid_engine.llm import components, decontaminate, html_text, line_dedup, mixing, near_dup, oracle, pii, quality_rules, quotes, suffix_dedup, url_filter
-from centroid_engine.llm.across import pairs_across
+from centroid_engine.llm.across import links_across, pairs_across, with_partners
 from centroid_engine.llm.common import PUNCT, SPACE, ascii_lower, probable, with_words
 from centroid_engine.llm.edits import _one, within
 from centroid_engine.llm.queries import QUERIES
@@ -482,6 +483,65 @@ def test_pairs_across(spark):
     assert pairs_across(members.limit(0), ["v", "w"], may).count() == 0
 
 
+def test_links_across_are_few(spark):
+    """The same components as all pairs give, with fewer rows than members."""
+    rng = random.Random(5)
+    rows = [(b, 1000 * b + i, 1000 * b + i // 2 * 2, rng.randrange(40 if b < 4 else 2), "") for b, k in enumerate([2, 3, 30, 60, 400]) for i in range(k)]
+    rows = [(b, n, c, v, "ab"[v % 2] * (30 + v // 2)) for b, n, c, v, _ in rows]
+    may = lambda one, two: np.abs(one["v"].astype(int) - two["v"]) <= 4
+    linked = lambda one, two: np.array([a == b for a, b in zip(one, two, strict=True)], bool)
+    prepared = lambda held, texts: lambda x, y: may({"v": held["v"][x]}, {"v": held["v"][y]})
+    members = spark.createDataFrame(rows, "block long, node long, component long, v int, norm string").withColumn("size", F.length("norm"))
+    pairs = [(x, y) for x, y in itertools.combinations(rows, 2) if x[0] == y[0] and x[2] != y[2] and abs(x[3] - y[3]) <= 4]
+    inner = [(r[1], r[2]) for r in rows]
+    want = merged([*inner, *[(x[1], y[1]) for x, y in pairs if x[4] == y[4]]])
+    for chunk in (50, 2000):
+        near = with_partners(members, ["v", "norm", "size"], may, chunk, 32).cache()
+        assert sorted((r["block"], r["node"]) for r in near.collect()) == sorted({(r[0], r[1]) for p in pairs for r in p})
+        found = [tuple(r) for r in links_across(near, ["v", "size"], "norm", "size", prepared, linked, chunk, 32).collect()]
+        assert merged([*inner, *found]) == want and set(found) <= {(x[1], y[1]) for x, y in pairs if x[4] == y[4]}
+        # before, each of the pairs that may be links was a row
+        assert len(found) < len(rows) * (1 if chunk == 2000 else 400 // chunk) < len(pairs) / 4
+        near.unpersist()
+    assert links_across(near.limit(0), ["v", "size"], "norm", "size", prepared, linked).count() == 0
+
+
+def merged(pairs):
+    """Least node reachable of each node."""
+    parent = {}
+
+    def root(x):
+        parent.setdefault(x, x)
+        while parent[x] != x:
+            x = parent[x]
+        return x
+
+    for a, b in pairs:
+        a, b = root(a), root(b)
+        parent[max(a, b)] = min(a, b)
+    return {x: root(x) for x in parent}
+
+
+def test_chain_of_lines_in_one_block(spark, monkeypatch):
+    # line i has the first i words of one text and the rest of another: only neighbours are similar, and all are one group
+    one, two = letters(90, 71), letters(90, 72)
+    both = [two[i] if len(two[i]) == len(one[i]) else "".join(random.Random(i).choices("abcdefghij", k=len(one[i]))) for i in range(90)]
+    texts = [" ".join([*both[:i], *one[i:], "the committee approved international agreements of the assembly on the protection of waters"]) for i in range(91)]
+    rows, linked = [], line_dedup.components
+
+    def counted(links):
+        rows.append(links.count())
+        return linked(links)
+
+    monkeypatch.setattr(line_dedup, "components", counted)
+    got = [r["n_removed"] for r in line_dedup.dedup_lines(frame(spark, texts)).orderBy("doc_id").collect()]
+    assert got == [0] + [1] * 90
+    first, second = map(list, zip(*itertools.combinations(texts, 2), strict=True))
+    n_pairs = within(first, second, [max(len(a), len(b)) // 10 for a, b in zip(first, second, strict=True)]).sum()
+    print("links", rows, "pairs", n_pairs)
+    assert rows[-1] < n_pairs / 2
+
+
 def test_lines_of_the_table(spark, sf):
     """Against all pairs of lines by edit similarity."""
     texts = [(r["doc_id"], r["text"]) for r in spark.read.parquet(f"{sf}/documents.parquet").select("doc_id", "text").collect()]
