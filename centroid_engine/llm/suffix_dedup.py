@@ -24,6 +24,8 @@ by_value(__name__)
 
 WINDOW_BYTES = 50
 RANK_BYTES = 26
+#: Windows of a rank with more stretches are sorted one by one, so that no task holds them all.
+OFTEN = 20_000
 
 
 def ranks(data: bytes, k: int):
@@ -138,27 +140,98 @@ def _stretch_rows(held: DataFrame, window: int, k: int) -> DataFrame:
     return held.mapInArrow(run, "rank long, string long, doc long, tkey int, p1 int, p2 int")
 
 
-def _window_rows(held: DataFrame, window: int) -> DataFrame:
-    """held(doc, tkey, text, parts(rank, p1, p2)) -> (rank, string, doc, tkey, at) of each window in the parts."""
+def _body_rows(held: DataFrame, window: int) -> DataFrame:
+    """held(doc, tkey, text, parts(rank, p1, p2, often)) -> (rank, string, doc, tkey, p1, body): the bytes of each part, or, of a rank that is often, the hash of each of its windows."""
     import pyarrow as pa
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        from xxhash import xxh3_64_digest as digest
-        import numpy as np
+        from xxhash import xxh3_64_intdigest as digest
 
         for batch in batches:
+            cols: list[list] = [[], [], [], [], [], []]
             for doc, tkey, text, parts in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), batch.column(2), batch.column(3), strict=True):
-                view = memoryview(_bytes(text))
-                p1, n = parts.values.field("p1").to_numpy(), parts.values.field("p2").to_numpy() - parts.values.field("p1").to_numpy() + 1
-                rank = np.repeat(parts.values.field("rank").to_numpy(), n)
-                at = np.repeat(p1 - np.cumsum(n) + n, n) + np.arange(n.sum())
-                s = np.frombuffer(b"".join(digest(view[i : i + window]) for i in at.tolist()), ">i8").astype(np.int64)
-                for x in range(0, len(at), 100_000):
-                    y = slice(x, x + 100_000)
-                    m = len(at[y])
-                    yield pa.RecordBatch.from_arrays([pa.array(rank[y]), pa.array(s[y]), pa.array(np.full(m, doc, np.int64)), pa.array(np.full(m, tkey, np.int32)), pa.array(at[y].astype(np.int32))], names=["rank", "string", "doc", "tkey", "at"])
+                data = _bytes(text)
+                rank, p1, p2, often = (parts.values.field(c).to_pylist() for c in ("rank", "p1", "p2", "often"))
+                strings, bodies = [None] * len(rank), [data[i : j + window] for i, j in zip(p1, p2, strict=True)]
+                if True in often:
+                    at = [(r, i, w) for r, i, j, w in zip(rank, p1, p2, often, strict=True) for i in (range(i, j + 1) if w else (i,))]
+                    body_of = dict(zip(p1, bodies, strict=True))
+                    rank, p1 = [r for r, _, _ in at], [i for _, i, _ in at]
+                    strings = [digest(data[i : i + window]) - (1 << 63) if w else None for _, i, w in at]
+                    bodies = [None if w else body_of[i] for _, i, w in at]
+                for c, v in zip(cols, (rank, strings, [doc] * len(rank), [tkey] * len(rank), p1, bodies), strict=True):
+                    c.extend(v)
+                if len(cols[0]) > 50_000:
+                    yield made(cols)
+                    cols = [[], [], [], [], [], []]
+            if cols[0]:
+                yield made(cols)
+
+    def made(cols: list[list]) -> pa.RecordBatch:
+        kinds = [pa.int64(), pa.int64(), pa.int64(), pa.int32(), pa.int32(), pa.binary()]
+        return pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(cols, kinds, strict=True)], names=["rank", "string", "doc", "tkey", "p1", "body"])
+
+    return held.mapInArrow(run, "rank long, string long, doc long, tkey int, p1 int, body binary")
+
+
+def _later_windows(rows: DataFrame, window: int) -> DataFrame:
+    """Rows of ``_body_rows``, those of a rank (and string) in a row, by document -> (doc, tkey, p1, p2): windows that a lesser document has too.
+
+    Windows are made of the bytes where they meet, so that parts move and not each of their windows.
+    """
+    import pyarrow as pa
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        import numpy as np
+        from xxhash import xxh3_64_digest as digest
 
-    return held.mapInArrow(run, "rank long, string long, doc long, tkey int, at int")
+        def made(doc, tkey, p1, p2) -> pa.RecordBatch:
+            return pa.RecordBatch.from_arrays([pa.array(doc), pa.array(tkey), pa.array(p1.astype(np.int32)), pa.array(p2.astype(np.int32))], names=["doc", "tkey", "p1", "p2"])
+
+        def whole(held: pa.Table) -> pa.RecordBatch:
+            """All parts of some ranks."""
+            rank, doc, tkey, p1 = (held.column(c).to_numpy() for c in ("rank", "doc", "tkey", "p1"))
+            bodies = held.column("body").to_pylist()
+            n = np.array([len(x) for x in bodies]) - window + 1
+            s = np.frombuffer(b"".join([digest(x[i : i + window]) for x in bodies for i in range(len(x) - window + 1)]), ">u8").astype(np.uint64)
+            part = np.repeat(np.arange(len(n)), n)
+            at = np.arange(len(part)) - np.repeat(np.cumsum(n) - n, n) + p1[part]
+            order = np.lexsort((doc[part], s, rank[part]))
+            r, t, d = rank[part][order], s[order], doc[part][order]
+            first = np.flatnonzero(np.r_[True, (r[1:] != r[:-1]) | (t[1:] != t[:-1])])
+            later = np.zeros(len(part), bool)
+            later[order] = d > np.repeat(d[first], np.diff(np.r_[first, len(d)]))
+            # windows in a row as one
+            got = np.flatnonzero(later)
+            begin = np.r_[True, (np.diff(got) > 1) | (np.diff(part[got]) > 0)][: len(got)]
+            one, two = got[begin], got[np.r_[begin[1:], True][: len(got)]]
+            return made(doc[part[one]], tkey[part[one]], at[one], at[two])
+
+        held, before = [], None
+        for batch in batches:
+            has = batch.column("string").is_valid()
+            often, rest = batch.filter(has), batch.filter(pa.array(~np.asarray(has)))
+            if often.num_rows:
+                r, t, d = (often.column(c).to_numpy() for c in ("rank", "string", "doc"))
+                first = np.flatnonzero(np.r_[True, (r[1:] != r[:-1]) | (t[1:] != t[:-1])])
+                lo = d[first].copy()
+                if before is not None and before[:2] == (r[0], t[0]):
+                    lo[0] = before[2]
+                before = (r[-1], t[-1], lo[-1])
+                later = d > np.repeat(lo, np.diff(np.r_[first, len(d)]))
+                p = often.column("p1").to_numpy()[later]
+                yield made(d[later], often.column("tkey").to_numpy()[later], p, p)
+            if rest.num_rows:
+                r = rest.column("rank").to_numpy()
+                last = int(np.searchsorted(r, r[-1]))
+                if last or held and held[-1].column("rank")[0].as_py() != r[0]:
+                    yield whole(pa.Table.from_batches([*held, rest.slice(0, last)]))
+                    held = []
+                held.append(rest.slice(last))
+        if held:
+            yield whole(pa.Table.from_batches(held))
+
+    return rows.mapInArrow(run, "doc long, tkey int, p1 int, p2 int")
 
 
 def covered_spans(starts, ends):
@@ -185,10 +258,13 @@ def repeated_spans(docs: DataFrame, window: int = WINDOW_BYTES, k: int = RANK_BY
     marked = runs.withColumn("lo", F.min("doc").over(Over.partitionBy("rank", "string"))).withColumn("several", F.min("string").over(of) != F.max("string").over(of))
     marked = cut(marked.where("doc > lo or several").select(F.when(F.col("doc") == F.col("lo"), F.col("rank")).alias("rank"), "doc", "tkey", "p1", "p2"))
     discard(shared)
-    parts = marked.where("rank is not null").groupBy("doc", "tkey").agg(F.collect_list(F.struct("rank", "p1", "p2")).alias("parts"))
+    wanted = marked.where("rank is not null")
+    often = wanted.groupBy("rank").agg(F.count(F.lit(1)).alias("n")).where(F.col("n") > OFTEN).select("rank", F.lit(True).alias("often"))
+    wanted = wanted.join(F.broadcast(often), "rank", "left").withColumn("often", F.coalesce("often", F.lit(False)))
+    parts = wanted.groupBy("doc", "tkey").agg(F.collect_list(F.struct("rank", "p1", "p2", "often")).alias("parts"))
     held = docs.join(parts, ["doc", "tkey"]).dropDuplicates(["doc", "tkey"]).select("doc", "tkey", "text", "parts")
-    first = F.min("doc").over(Over.partitionBy("rank", "string"))
-    windows = cut(_window_rows(held, window).withColumn("lo", first).where("doc > lo").select("doc", "tkey", F.col("at").alias("p1"), F.col("at").alias("p2")))
+    bodies = _body_rows(held, window).repartition("rank", "string").sortWithinPartitions("rank", "string", "doc")
+    windows = cut(_later_windows(bodies, window))
     return marked.where("rank is null").select("doc", "tkey", "p1", "p2").unionByName(windows)
 
 

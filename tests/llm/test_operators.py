@@ -391,6 +391,26 @@ def test_repeated_passages(spark):
     assert suffix_dedup.remove_repeats(df.limit(0)).count() == 0
 
 
+def test_parts_move_not_windows(spark, monkeypatch):
+    # one passage between words of its own in each document: stretches differ at its ends
+    passage = " ".join(words_of(12, 3))
+    texts = [f"{' '.join(words_of(9, 100 + i))} {passage} {' '.join(words_of(9, 200 + i))}" for i in range(40)]
+    moved, later = [], suffix_dedup._later_windows
+
+    def counted(rows, window):
+        moved.append(rows.count())
+        return later(rows, window)
+
+    monkeypatch.setattr(suffix_dedup, "_later_windows", counted)
+    df, found = frame(spark, texts), []
+    for often in (suffix_dedup.OFTEN, 3, 0):
+        monkeypatch.setattr(suffix_dedup, "OFTEN", often)
+        found.append([tuple(r) for r in suffix_dedup.remove_repeats(df).orderBy("doc_id").select("doc_id", "n_removed", "rest_sha256").collect()])
+    assert found[0] == found[1] == found[2] and sum(n >= len(passage) for _, n, _ in found[0]) == 39
+    # with 0 each window moves, as all did before
+    assert 0 < moved[0] < moved[2] / 5
+
+
 def test_whole_table_of_passages(spark, sf):
     want = removed([(r["doc_id"], (r["text"] or "").encode()) for r in spark.read.parquet(f"{sf}/documents.parquet").select("doc_id", "text").collect()])
     for r in QUERIES["op6_suffix_array_dedup"](spark, sf).collect():
