@@ -651,6 +651,37 @@ def test_lines_that_meet_by_chance(spark, monkeypatch):
     assert sum(offered) < 60 * 59 / 2 / 3
 
 
+def test_lines_of_other_characters(spark, monkeypatch):
+    # the same beginnings of words and one phrase in one place: lengths, SimHashes and places fit, the characters do not
+    words, offered, similar = letters(40, 33), [], line_dedup.similar
+    texts = [" ".join(["the committee approved international agreements", *[w[:4].ljust(4, "z") + 4 * c for w in words]]) for c in "abcdefghijklmnopqrst"]
+
+    def counted(edges, held, percent):
+        offered.append(edges.count())
+        return similar(edges, held, percent)
+
+    monkeypatch.setattr(line_dedup, "similar", counted)
+    assert line_dedup.dedup_lines(frame(spark, texts)).agg(F.sum("n_removed")).first()[0] == 0
+    # before, 20 pairs
+    assert offered == [0]
+
+
+def test_rows_of_repeated_keys(spark, sf):
+    """Just the rows of keys that several classes have, whatever their number."""
+    docs, parts = spark.read.parquet(f"{sf}/documents.parquet").select("doc_id", "text"), 3
+    classes = line_dedup.cut(line_dedup.line_classes(line_dedup.line_rows(docs, parts), parts))
+    keys = {}
+    for r in classes.collect():
+        known = line_dedup._unpacked([r["classes"]], line_dedup.CLASS)
+        found, at, *_ = line_dedup._keys_of(known, line_dedup._unpacked([r["pieces"]], line_dedup.PIECE), 90)
+        for k, node in zip(found.tolist(), known["node"][at].tolist(), strict=True):
+            keys.setdefault(k, set()).add(node)
+    held = line_dedup.cut(line_dedup.repeated_keys(classes, parts, 90))
+    got = [line_dedup._unpacked([r["rows"]], line_dedup.SHARED) for r in line_dedup.shared_rows(classes, held, parts, 90).collect()]
+    got = {(k, n) for x in got for k, n in zip(x["block"].tolist(), x["node"].tolist(), strict=True)}
+    assert got == {(k, n) for k, v in keys.items() if len(v) > 1 for n in v} and len(got) > 100
+
+
 def test_lines_shifted_to_the_limit(spark):
     # all edits before or behind what is shared, so that its place differs by as much as may be
     base = [" ".join(letters(60, 50 + i))[:200].strip().ljust(200, "x") for i in range(12)]
